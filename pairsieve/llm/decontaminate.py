@@ -29,15 +29,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairsieve.llm.common import ascii_lower, batches, map_arrow, text_of, words
+from pairsieve.llm.common import batches, drop_ids, map_arrow, materialise, text_of
+from pairsieve.llm.vectors import Lookup, split_words, text_batches
 
 HITS = pa.schema([("doc_id", pa.int64()), ("n_items", pa.int64()), ("item_id", pa.int64()), ("lcs_share", pa.float64()), ("answer_share", pa.float64()), ("cosine", pa.float64())])
-STRIP = "".join(c for c in map(chr, range(33, 127)) if not c.isalnum())
 
 
-def terms(text: str) -> list[str]:
-    """Words in lower case without punctuation at their ends."""
-    return [w.strip(STRIP) or w for w in words(ascii_lower(text))]
+def term_hashes(texts: list[str]) -> list[list[int]]:
+    """Hashes of the words of each text, in lower case (A-Z) and without punctuation at their ends."""
+    w = split_words(pa.array(texts, pa.string()), strip=True)
+    h = w.hashes()
+    return [h[a:z].tolist() for a, z in zip(w.first[:-1].tolist(), w.first[1:].tolist(), strict=True)]
 
 
 def lcs_length(a: list, b: list) -> int:
@@ -53,24 +55,27 @@ def lcs_length(a: list, b: list) -> int:
     return len(a) - row.bit_count()
 
 
-def _frequencies(it: Iterator[pa.RecordBatch], index: dict[str, int]) -> Iterator[pa.RecordBatch]:
-    total, seen = 0, np.zeros(len(index) + 1, np.int64)
-    for b in batches(it, 1024):
-        for t in b.column("text").to_pylist():
-            total += 1
-            for w in index.keys() & set(terms(t)):
-                seen[index[w]] += 1
-    seen[0] = total
+def _frequencies(it: Iterator[pa.RecordBatch], known: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """n documents with each known term (numbered from 1); term 0 counts all documents."""
+    lookup, size = Lookup(known), len(known) + 1
+    seen = np.zeros(size, np.int64)
+    for b in text_batches(it):
+        w = split_words(b.column("text"), strip=True)
+        at = lookup.find(w.hashes()) + 1
+        owner = np.repeat(np.arange(b.num_rows), np.diff(w.first))
+        once = np.unique(owner[at > 0] * size + at[at > 0])
+        seen += np.bincount(once % size, minlength=size)
+        seen[0] += b.num_rows
     at = np.flatnonzero(seen)
     yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(seen[at])], names=["term", "n"])
 
 
-def _gram(it: Iterator[pa.RecordBatch], index: dict[str, int], idf: np.ndarray, omega: np.ndarray) -> Iterator[pa.RecordBatch]:
+def _gram(it: Iterator[pa.RecordBatch], index: dict[int, int], idf: np.ndarray, omega: np.ndarray) -> Iterator[pa.RecordBatch]:
     """This partition's share of A'A omega, a row a term."""
     out = np.zeros_like(omega)
     for b in batches(it, 1024):
-        for t in b.column("text").to_pylist():
-            row = tf_idf(terms(t), index, idf)
+        for t in term_hashes(b.column("text").to_pylist()):
+            row = tf_idf(t, index, idf)
             if row is not None:
                 at, w = row
                 out[at] += np.outer(w, w @ omega[at])
@@ -78,7 +83,7 @@ def _gram(it: Iterator[pa.RecordBatch], index: dict[str, int], idf: np.ndarray,
     yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(list(out[at]), pa.list_(pa.float64()))], names=["term", "row"])
 
 
-def tf_idf(tokens: list[str], index: dict[str, int], idf: np.ndarray) -> tuple[np.ndarray, np.ndarray] | None:
+def tf_idf(tokens: list[int], index: dict[int, int], idf: np.ndarray) -> tuple[np.ndarray, np.ndarray] | None:
     at = [index[w] for w in tokens if w in index]
     if not at:
         return None
@@ -91,7 +96,7 @@ def tf_idf(tokens: list[str], index: dict[str, int], idf: np.ndarray) -> tuple[n
 class LatentSpace:
     """Terms, weights, term vectors and the passages in the space they span."""
 
-    def __init__(self, index: dict[str, int], idf: np.ndarray, basis: np.ndarray, items: list[tuple[int, list[str]]]):
+    def __init__(self, index: dict[int, int], idf: np.ndarray, basis: np.ndarray, items: list[tuple[int, list[int]]]):
         self.index, self.idf, self.items = index, idf, items
         self.vectors = (basis * idf[:, None]).astype(np.float32)  # row 0: words outside the benchmark
         folded = np.array([self.vectors[[index[w] for w in x]].sum(axis=0) for _, x in items], np.float32).reshape(len(items), basis.shape[1])
@@ -123,9 +128,10 @@ def _latent(docs: DataFrame, benchmark: DataFrame, dims: int, seed: int, max_ite
     rows = passages.limit(max_items + 1).collect()
     if len(rows) > max_items:
         raise ValueError(f"more than {max_items} benchmark passages: hold them against the corpus in blocks")
-    items = [(r["item_id"], x) for r in sorted(rows, key=lambda r: (r["item_id"] is None, r["item_id"], r["text"])) if (x := terms(r["text"]))]
+    rows.sort(key=lambda r: (r["item_id"] is None, r["item_id"], r["text"]))
+    items = [(r["item_id"], x) for r, x in zip(rows, term_hashes([r["text"] for r in rows]), strict=True) if x]
     index = {w: i for i, w in enumerate(sorted({w for _, x in items for w in x}), 1)}
-    counted = map_arrow(text_of(docs).select("text"), partial(_frequencies, index=index), "term long, n long").groupBy("term").agg(F.sum("n").alias("n"))
+    counted = map_arrow(text_of(docs).select("text"), partial(_frequencies, known=np.array(sorted(index), np.uint64)), "term long, n long").groupBy("term").agg(F.sum("n").alias("n"))
     df = np.zeros(len(index) + 1)
     for r in counted.collect():  # a row for each benchmark term
         df[r["term"]] = r["n"]
@@ -148,12 +154,15 @@ def _latent(docs: DataFrame, benchmark: DataFrame, dims: int, seed: int, max_ite
 
 
 def _search(it: Iterator[pa.RecordBatch], space: LatentSpace, cosine: float, cover: float, lcs_share: float, answer_words: int, every: bool) -> Iterator[pa.RecordBatch]:
-    get = space.index.get
-    for b in batches(it, 512):
+    lookup = Lookup(np.array(sorted(space.index), np.uint64))
+    for b in text_batches(it, 512):
         out = []
-        for doc, text in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist(), strict=True):
-            found = terms(text)
-            codes = np.array([get(w, 0) for w in found], np.int64)
+        w = split_words(b.column("text"), strip=True)
+        h = w.hashes()
+        known = lookup.find(h) + 1  # terms are numbered in the order of their hashes
+        for k, doc in enumerate(b.column("doc_id").to_pylist()):
+            part = slice(int(w.first[k]), int(w.first[k + 1]))
+            codes, found = known[part], None
             best: dict[int, tuple[float, float, float]] = {}
             if space.items and codes.any():
                 tried: set[tuple[int, int]] = set()
@@ -163,6 +172,7 @@ def _search(it: Iterator[pa.RecordBatch], space: LatentSpace, cosine: float, cov
                     if (c, at) in tried or best.get(c, (0.0, 0.0, 0.0))[0] >= 1.0:
                         continue
                     tried.add((c, at))
+                    found = h[part].tolist() if found is None else found
                     near = found[lo:hi]
                     both = len(set(want).intersection(near))
                     if both < lcs_share * len(set(want)) * 0.8:
@@ -182,7 +192,7 @@ def _search(it: Iterator[pa.RecordBatch], space: LatentSpace, cosine: float, cov
         yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in out], f.type) for j, f in enumerate(HITS)], schema=HITS)
 
 
-def tightest(want: list[str], near: list[str]) -> float:
+def tightest(want: list[int], near: list[int]) -> float:
     """Greatest share of ``want`` that is a subsequence of a stretch of ``near`` a third longer at most."""
     n = len(want)
     width = max(n + 2, -(-4 * n // 3))
@@ -207,6 +217,4 @@ def contamination(docs: DataFrame, benchmark: DataFrame, every: bool = True, dim
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **kw) -> DataFrame:
     """``docs`` without the documents that hold a passage of ``benchmark``; all columns."""
-    from pairsieve.llm.common import drop_ids, materialise
-
     return drop_ids(docs, materialise(contamination(docs, benchmark, every=False, **kw).select("doc_id").distinct(), "contaminated"))

@@ -33,7 +33,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from pairsieve.llm.common import batches, drop_ids, map_arrow, materialise, record_batch, text_of, window_hashes, word_hashes, words
+from pairsieve.llm.common import drop_ids, map_arrow, materialise, record_batch, text_of, window_hashes
+from pairsieve.llm.vectors import split_words, text_batches
 
 SYMBOLS = "#*$%&|<>"
 BLANKS = " \t\n\x0b\x0c\r"
@@ -53,24 +54,23 @@ SLACK = {"symbol": 40, "repeat": 150, "dup_line": 450, "mark": 60, "upper": 200}
 MAX_BINS = 128
 
 
-def repeated_words(hashes: np.ndarray, width: int = 5) -> int:
-    """Words that lie in a ``width``-word window found twice or more."""
-    grams = window_hashes(hashes, width)
+def repeated_words(grams: np.ndarray, width: int = 5) -> int:
+    """Words that lie in a window found twice or more, given the hash of each window of ``width`` words."""
     if len(grams) < 2:
         return 0
-    order = np.argsort(grams, kind="stable")
-    g = grams[order]
-    same = g[1:] == g[:-1]
-    twice = np.zeros(len(g), bool)
-    twice[1:] |= same
-    twice[:-1] |= same
-    at = order[twice]
-    if not len(at):
+    g = np.sort(grams)
+    if (g[1:] != g[:-1]).all():
         return 0
-    edge = np.zeros(len(hashes) + 1, np.int64)
+    order = np.argsort(grams, kind="stable")
+    same = grams[order[1:]] == grams[order[:-1]]
+    twice = np.zeros(len(grams), bool)
+    twice[order[1:][same]] = True
+    twice[order[:-1][same]] = True
+    edge = np.zeros(len(grams) + width, np.int64)
+    at = np.flatnonzero(twice)
     np.add.at(edge, at, 1)
     np.add.at(edge, at + width, -1)
-    return int((np.cumsum(edge)[:-1] > 0).sum())
+    return int((np.cumsum(edge)[: len(grams) + width - 1] > 0).sum())
 
 
 def line_stats(text: str) -> tuple[int, int]:
@@ -79,21 +79,40 @@ def line_stats(text: str) -> tuple[int, int]:
     return len(lines), len(lines) - len(set(lines))
 
 
-def document_stats(text: str) -> tuple[int, ...]:
-    found = words(text)
-    n_lines, dup = line_stats(text)
-    chars = len(text) - sum(map(text.count, BLANKS))
-    upper = sum(map(text.count, "ABCDEFGHIJKLMNOPQRSTUVWXYZ"))
-    if not text.isascii():
-        upper += sum(map(text.count, "ÀÁÂÃÄÅÆÇÈÉÊËÌÍÎÏÐÑÒÓÔÕÖØÙÚÛÜÝÞ"))
-    marks = sum(map(text.count, "!?"))
-    return len(found), chars, sum(map(text.count, SYMBOLS)), dup, repeated_words(word_hashes(found)), n_lines, marks, upper
+def _per_text(mask: np.ndarray, texts: np.ndarray) -> np.ndarray:
+    """How often ``mask`` holds in each text."""
+    upto = np.zeros(len(mask) + 1, np.int64)
+    np.cumsum(mask, out=upto[1:])
+    return upto[texts[1:]] - upto[texts[:-1]]
+
+
+def _table(chars: str) -> np.ndarray:
+    t = np.zeros(256, bool)
+    t[list(chars.encode())] = True
+    return t
+
+
+_SYMBOL, _MARK, _UPPER, _BLANK = _table(SYMBOLS), _table("!?"), _table("ABCDEFGHIJKLMNOPQRSTUVWXYZ"), _table(BLANKS)
+
+
+def batch_stats(texts: pa.Array) -> list[np.ndarray]:
+    """Columns of STATS but doc_id for a batch of texts."""
+    w = split_words(texts, lower=False)
+    raw = w.raw
+    grams = window_hashes(w.hashes(), 5)
+    repeat = [repeated_words(grams[a : z - 4]) if z - a > 5 else 0 for a, z in zip(w.first[:-1].tolist(), w.first[1:].tolist(), strict=True)]
+    lines = np.array([line_stats(t) for t in texts.to_pylist()], np.int64).reshape(len(texts), 2)
+    chars = _per_text(((raw & 0xC0) != 0x80) & ~_BLANK[raw], w.texts)
+    # upper-case letters of the Latin-1 range are two bytes: C3, then 80 to 9E but for 97 (a sign)
+    wide = np.zeros(len(raw), bool)
+    if len(raw):
+        wide[1:] = (raw[:-1] == 0xC3) & (raw[1:] >= 0x80) & (raw[1:] <= 0x9E) & (raw[1:] != 0x97)
+    return [np.diff(w.first), chars, _per_text(_SYMBOL[raw], w.texts), lines[:, 1], np.array(repeat, np.int64), lines[:, 0], _per_text(_MARK[raw], w.texts), _per_text(_UPPER[raw] | wide, w.texts)]
 
 
 def _stats(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches(it, 1024):
-        rows = np.array([document_stats(t) for t in b.column("text").to_pylist()], np.int64).reshape(b.num_rows, 8)
-        yield record_batch(STATS, b.column("doc_id"), *[pa.array(rows[:, j]) for j in range(8)])
+    for b in text_batches(it):
+        yield record_batch(STATS, b.column("doc_id"), *[pa.array(c.astype(np.int64)) for c in batch_stats(b.column("text"))])
 
 
 def quality_stats(docs: DataFrame, *carry: str) -> DataFrame:
@@ -104,7 +123,7 @@ def quality_stats(docs: DataFrame, *carry: str) -> DataFrame:
     kinds = {c: t for c, t in docs.dtypes}
 
     def with_carry(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches(it, 1024):
+        for b in text_batches(it):
             s = next(_stats(iter([b.select(["doc_id", "text"])])))
             names = [n for n in b.schema.names if n.startswith("carry_")]
             yield pa.RecordBatch.from_arrays([*s.columns, *[b.column(n) for n in names]], names=[*s.schema.names, *names])

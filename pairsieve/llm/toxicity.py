@@ -27,17 +27,24 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from pairsieve.llm.common import batches, map_arrow, small, text_of, word_hashes
-from pairsieve.llm.decontaminate import terms
+from pairsieve.llm.common import map_arrow, small, text_of
+from pairsieve.llm.vectors import split_words, text_batches
 
 BUCKETS = 1 << 22
 
 
-def buckets(text: str) -> np.ndarray:
-    """Sorted distinct buckets of the terms of ``text``: its words and their first 4 and 5 letters."""
-    found = set(terms(text))
-    found |= {f"^{w[:4]}" for w in found if len(w) > 4} | {f"^{w[:5]}" for w in found if len(w) > 5}
-    return np.unique(word_hashes(list(found)) >> np.uint64(42)).astype(np.int64)
+def buckets(texts: pa.Array) -> list[np.ndarray]:
+    """Sorted distinct buckets of the terms of each text: its words and their first 4 and 5 bytes."""
+    w = split_words(texts, strip=True)
+    h = w.hashes()
+    size = w.ends - w.starts
+    all_ = np.concatenate([h, w.hashes(4) + np.uint64(1), w.hashes(5) + np.uint64(2)]) >> np.uint64(42)
+    n = len(h)
+    out = []
+    for a, z in zip(w.first[:-1].tolist(), w.first[1:].tolist(), strict=True):
+        b = np.concatenate([all_[a:z], all_[n + a : n + z][size[a:z] > 4], all_[2 * n + a : 2 * n + z][size[a:z] > 5]])
+        out.append(np.unique(b).astype(np.int64))
+    return out
 
 
 @dataclass
@@ -98,8 +105,8 @@ def fit(rows: list[np.ndarray], y: np.ndarray, keep: int = 2048, rank: int = 8,
 
 
 def _hash(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches(it):
-        yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("toxic"), pa.array([buckets(t) for t in b.column("text").to_pylist()], pa.list_(pa.int64()))], names=["doc_id", "toxic", "terms"])
+    for b in text_batches(it):
+        yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("toxic"), pa.array(buckets(b.column("text")), pa.list_(pa.int64()))], names=["doc_id", "toxic", "terms"])
 
 
 def train(docs: DataFrame, labels: DataFrame, learnable: Column, sample: int = 2500, **kw) -> Machine | None:
@@ -119,8 +126,8 @@ def train(docs: DataFrame, labels: DataFrame, learnable: Column, sample: int = 2
 
 
 def _score(it: Iterator[pa.RecordBatch], machine: Machine | None) -> Iterator[pa.RecordBatch]:
-    for b in batches(it, 1024):
-        scores = [machine.score(buckets(t)) if machine is not None else 0.0 for t in b.column("text").to_pylist()]
+    for b in text_batches(it):
+        scores = [machine.score(x) for x in buckets(b.column("text"))] if machine is not None else [0.0] * b.num_rows
         yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(scores, pa.float64())], names=["doc_id", "score"])
 
 
