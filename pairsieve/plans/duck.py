@@ -15,20 +15,20 @@ def _render(expr: str, pair: str) -> str:
 
 
 def sentences() -> str:
-    return "sent as (select doc_id, lang, cast(i - 1 as int) as sent_no, ls[i] as line from (select doc_id, lang, ls, unnest(generate_series(1, len(ls))) as i from (select doc_id, lang, string_split(replace(text, '. ', '.' || chr(10)), chr(10)) as ls from documents)))"
+    return "sent as materialized (select doc_id, lang, cast(i - 1 as int) as sent_no, ls[i] as line from (select doc_id, lang, ls, unnest(generate_series(1, len(ls))) as i from (select doc_id, lang, string_split(replace(text, '. ', '.' || chr(10)), chr(10)) as ls from documents)))"
 
 
 def bitext(pair: str, name: str = "bitext") -> str:
     p = f"_{name}"
     return f"""
-e0{p} as (select *, case when doc_id % 5 = 0 then 'seed' else 'crawl' end as corpus, (doc_id * 7 + sent_no * 3) % 10 as k0 from sent where lang = 'en'),
-e1{p} as (select *, cast(case when corpus = 'crawl' then k0 when k0 = 8 then 8 when k0 = 9 then 3 else 0 end as int) as kind from e0{p}),
-e2{p} as (select *, case when sent_no % 2 = 0 or kind = 6 then 'No ' || (doc_id + 11) || ' ' || line else line end as src from e1{p}),
-e3{p} as (select *, {_render("src", pair)} as tgt_true from e2{p}),
-f{p} as (select doc_id, coalesce(lead(tgt_true) over (order by doc_id), first_value(tgt_true) over (order by doc_id)) as next_head from e3{p} where sent_no = 0),
-o{p} as (select line as other, row_number() over (order by doc_id) - 1 as rk, count(*) over () as n_other from sent where lang <> 'en' and sent_no = 0),
-e4{p} as (select e.*, f.next_head, o.other, lead(e.tgt_true) over (partition by e.doc_id order by e.sent_no) as next_line from e3{p} e join f{p} f using (doc_id) left join o{p} o on o.rk = e.doc_id % (select max(n_other) from o{p})),
-{name} as (select doc_id * 100000 + sent_no as pair_id, corpus, '{pair}' as lang_pair, kind, src, tgt, tgt_true, cast(tgt = tgt_true as int) as is_parallel from (select *, case kind
+e0{p} as materialized (select *, case when doc_id % 5 = 0 then 'seed' else 'crawl' end as corpus, (doc_id * 7 + sent_no * 3) % 10 as k0 from sent where lang = 'en'),
+e1{p} as materialized (select *, cast(case when corpus = 'crawl' then k0 when k0 = 8 then 8 when k0 = 9 then 3 else 0 end as int) as kind from e0{p}),
+e2{p} as materialized (select *, case when sent_no % 2 = 0 or kind = 6 then 'No ' || (doc_id + 11) || ' ' || line else line end as src from e1{p}),
+e3{p} as materialized (select *, {_render("src", pair)} as tgt_true from e2{p}),
+f{p} as materialized (select doc_id, coalesce(lead(tgt_true) over (order by doc_id), first_value(tgt_true) over (order by doc_id)) as next_head from e3{p} where sent_no = 0),
+o{p} as materialized (select line as other, row_number() over (order by doc_id) - 1 as rk, count(*) over () as n_other from sent where lang <> 'en' and sent_no = 0),
+e4{p} as materialized (select e.*, f.next_head, o.other, lead(e.tgt_true) over (partition by e.doc_id order by e.sent_no) as next_line from e3{p} e join f{p} f using (doc_id) left join o{p} o on o.rk = e.doc_id % (select max(n_other) from o{p})),
+{name} as materialized (select doc_id * 100000 + sent_no as pair_id, corpus, '{pair}' as lang_pair, kind, src, tgt, tgt_true, cast(tgt = tgt_true as int) as is_parallel from (select *, case kind
   when 2 then coalesce(next_line, next_head) when 3 then next_head when 4 then src when 5 then other when 6 then {_render("'No ' || (doc_id * 3 + 12) || ' ' || line", pair)}
   when 7 then '<p>' || tgt_true || '</p>' when 8 then array_to_string(list_slice(string_split(tgt_true, ' '), 1, greatest(1, len(string_split(tgt_true, ' ')) // 4)), ' ')
   when 9 then replace(tgt_true, ' ', '! ') else tgt_true end as tgt from e4{p}))"""
@@ -65,7 +65,7 @@ def corpus_ok(a: str, b: str) -> str:
 
 def features(pair: str, name: str = "feat", source: str = "bitext") -> str:
     s = PAIRS[pair]
-    return f"""{name} as (select *, {char_score("src", s.english)} as char_en, {char_score("tgt", s.foreign)} as char_fg, {term_punct("src", "tgt")} as term_punct,
+    return f"""{name} as materialized (select *, {char_score("src", s.english)} as char_en, {char_score("tgt", s.foreign)} as char_fg, {term_punct("src", "tgt")} as term_punct,
   {digits("src", pair)} as digits_src, {digits("tgt", pair)} as digits_tgt, {corpus_ok("src", "tgt")} as corpus_ok,
   case when greatest(length(src), length(tgt)) = 0 then 0.0::double else least(length(src), length(tgt))::double / greatest(length(src), length(tgt)) end as len_ratio,
   {n_tokens("src")} as src_words from {source})"""
@@ -91,4 +91,4 @@ def seed_rules(pair: str) -> dict[str, str]:
 
 def pairs_of(pair: str) -> str:
     """``with`` clause: sent, bitext, feat (with the fixed score as ``score``)."""
-    return f"with {sentences()}, {bitext(pair)}, {features(pair, 'feat0')}, feat as (select *, round({score()}, 6) as score from feat0)"
+    return f"with {sentences()}, {bitext(pair)}, {features(pair, 'feat0')}, feat as materialized (select *, round({score()}, 6) as score from feat0)"

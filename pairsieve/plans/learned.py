@@ -16,28 +16,28 @@ def clean(s, d, pair="A"):
     return clean_seed(features(s, d, pair).filter("corpus = 'seed'"), PAIRS[pair])
 
 
-_cleaned = f"{D.pairs_of('A')}, seed as (select * from feat where corpus = 'seed' and {' and '.join(D.seed_rules('A').values())})"
+_cleaned = f"{D.pairs_of('A')}, seed as materialized (select * from feat where corpus = 'seed' and {' and '.join(D.seed_rules('A').values())})"
 _tok = lambda c: f"list_transform(list_filter(string_split(lower({c}), ' '), lambda w: w <> ''), lambda w: w[1:10])"
-_ibm = f"""{_cleaned}, t0 as (select pair_id, {_tok('src')} as es, {_tok('tgt')} as fs from seed), j as (select pair_id, es, unnest(generate_series(1, len(fs))) as j, fs from t0),
-x as (select pair_id, j, fs[j] as f, unnest(es) as e from j),
-c1 as (select e, f, sum(w) as c from (select e, f, 1.0::double / count(*) over (partition by pair_id, j) as w from x) group by e, f), m1 as (select e, f, c / sum(c) over (partition by e) as t from c1),
-c2 as (select e, f, sum(w) as c from (select e, f, t / sum(t) over (partition by pair_id, j) as w from x join m1 using (e, f)) group by e, f), m2 as (select e, f, c / sum(c) over (partition by e) as t from c2)"""
-query("ibm1_iter1", f"{_ibm} select e, f, round(t, 6) as t from m1")(lambda s, d: L.ibm1(clean(s, d), 1).select("e", "f", F.round("t", 6).alias("t")))
-query("ibm1_iter2", f"{_ibm} select e, f, round(t, 6) as t from m2")(lambda s, d: L.ibm1(clean(s, d), 2).select("e", "f", F.round("t", 6).alias("t")))
-query("ibm1_align_cost", f"{_ibm}, y0 as (select pair_id, {_tok('src')} as es, {_tok('tgt')} as fs from feat where corpus = 'crawl'), y1 as (select pair_id, es, unnest(generate_series(1, len(fs))) as j, fs from y0), y as (select pair_id, j, fs[j] as f, unnest(es) as e from y1), b as (select pair_id, j, max(coalesce(t, 1e-6)) as m from y left join m2 using (e, f) group by all) select pair_id, round(avg(-ln(greatest(m, 1e-6))), 5) as align_cost from b group by pair_id")(
+_ibm = f"""{_cleaned}, t0 as materialized (select pair_id, {_tok('src')} as es, {_tok('tgt')} as fs from seed), j as materialized (select pair_id, es, unnest(generate_series(1, len(fs))) as j, fs from t0),
+x as materialized (select pair_id, j, fs[j] as f, unnest(es) as e from j),
+c1 as materialized (select e, f, sum(w) as c from (select e, f, 1.0::double / count(*) over (partition by pair_id, j) as w from x) group by e, f), m1 as materialized (select e, f, c / sum(c) over (partition by e) as t from c1),
+c2 as materialized (select e, f, sum(w) as c from (select e, f, t / sum(t) over (partition by pair_id, j) as w from x join m1 using (e, f)) group by e, f), m2 as materialized (select e, f, c / sum(c) over (partition by e) as t from c2)"""
+query("ibm1_iter1", f"{_ibm} select e, f, round(t + 1e-9, 6) as t from m1")(lambda s, d: L.ibm1(clean(s, d), 1).select("e", "f", F.round(F.col("t") + 1e-9, 6).alias("t")))
+query("ibm1_iter2", f"{_ibm} select e, f, round(t + 1e-9, 6) as t from m2")(lambda s, d: L.ibm1(clean(s, d), 2).select("e", "f", F.round(F.col("t") + 1e-9, 6).alias("t")))
+query("ibm1_align_cost", f"{_ibm}, y0 as materialized (select pair_id, {_tok('src')} as es, {_tok('tgt')} as fs from feat where corpus = 'crawl'), y1 as materialized (select pair_id, es, unnest(generate_series(1, len(fs))) as j, fs from y0), y as materialized (select pair_id, j, fs[j] as f, unnest(es) as e from y1), b as materialized (select pair_id, j, max(coalesce(t, 1e-6)) as m from y left join m2 using (e, f) group by all) select pair_id, round(avg(-ln(greatest(m, 1e-6))), 5) as align_cost from b group by pair_id")(
     lambda s, d: L.align_cost(features(s, d).filter("corpus = 'crawl'"), L.ibm1(clean(s, d), 2)).select("pair_id", F.round("align_cost", 5).alias("align_cost"))
 )
-_kn = f"""{_cleaned}, t as (select list_concat(['<s>'], list_concat(list_filter(string_split(lower(src), ' '), lambda w: w <> ''), ['</s>'])) as t from seed), b as (select t[i] as h, t[i + 1] as w from (select t, unnest(generate_series(1, len(t) - 1)) as i from t)),
-c as (select h, w, count(*) as c from b group by all), k as (select h, w, (c - 0.75) / sum(c) over (partition by h) + 0.75::double * count(*) over (partition by h) / sum(c) over (partition by h) * count(*) over (partition by w) / (select count(*) from c) as p from c)"""
+_kn = f"""{_cleaned}, t as materialized (select list_concat(['<s>'], list_concat(list_filter(string_split(lower(src), ' '), lambda w: w <> ''), ['</s>'])) as t from seed), b as materialized (select t[i] as h, t[i + 1] as w from (select t, unnest(generate_series(1, len(t) - 1)) as i from t)),
+c as materialized (select h, w, count(*) as c from b group by all), k as materialized (select h, w, (c - 0.75) / sum(c) over (partition by h) + 0.75::double * count(*) over (partition by h) / sum(c) over (partition by h) * count(*) over (partition by w) / (select count(*) from c) as p from c)"""
 query("ngram_counts_2", f"{_kn} select h, w, c from c")(lambda s, d: L.bigrams(clean(s, d), "src"))
 query("kn_bigram_model", f"{_kn} select h, w, round(p, 6)::double as p from k")(lambda s, d: L.kneser_ney_bigram(L.bigrams(clean(s, d), "src")).select("h", "w", F.round("p", 6).alias("p")))
-query("kn_bigram_entropy", f"{_kn}, u as (select pair_id, list_concat(['<s>'], list_concat(list_filter(string_split(lower(src), ' '), lambda w: w <> ''), ['</s>'])) as t from feat where corpus = 'crawl'), v as (select pair_id, t[i] as h, t[i + 1] as w from (select pair_id, t, unnest(generate_series(1, len(t) - 1)) as i from u)) select pair_id, round(avg(-log10(coalesce(p, 1e-7))), 5) as entropy from v left join k using (h, w) group by pair_id")(
+query("kn_bigram_entropy", f"{_kn}, u as materialized (select pair_id, list_concat(['<s>'], list_concat(list_filter(string_split(lower(src), ' '), lambda w: w <> ''), ['</s>'])) as t from feat where corpus = 'crawl'), v as materialized (select pair_id, t[i] as h, t[i + 1] as w from (select pair_id, t, unnest(generate_series(1, len(t) - 1)) as i from u)) select pair_id, round(avg(-log10(coalesce(p, 1e-7))), 5) as entropy from v left join k using (h, w) group by pair_id")(
     lambda s, d: L.cross_entropy(features(s, d).filter("corpus = 'crawl'"), "src", L.kneser_ney_bigram(L.bigrams(clean(s, d), "src"))).select("pair_id", F.round("entropy", 5).alias("entropy"))
 )
 _docs = "docs as (select doc_id, lang, string_split(' ' || lower(text) || ' ', '') as cs from documents)"
 _g = "list_transform(generate_series(1, greatest(1, len(cs) - 2)), lambda i: cs[i] || cs[i + 1] || cs[i + 2])"
-_lid = f"""with {_docs}, c as (select lang, g, count(*) as c from (select lang, unnest({_g}) as g from docs where doc_id % 2 = 0) group by all), v as (select count(distinct g) as v from c), t as (select lang, sum(c) as total from c group by lang),
-m as (select t.lang, gs.g, ln((coalesce(c.c, 0) + 0.5::double) / (total + 0.5::double * v)) as lp from (select distinct g from c) gs cross join t cross join v left join c on c.lang = t.lang and c.g = gs.g)"""
+_lid = f"""with {_docs}, c as materialized (select lang, g, count(*) as c from (select lang, unnest({_g}) as g from docs where doc_id % 2 = 0) group by all), v as materialized (select count(distinct g) as v from c), t as materialized (select lang, sum(c) as total from c group by lang),
+m as materialized (select t.lang, gs.g, ln((coalesce(c.c, 0) + 0.5::double) / (total + 0.5::double * v)) as lp from (select distinct g from c) gs cross join t cross join v left join c on c.lang = t.lang and c.g = gs.g)"""
 query("lid_char_counts", f"{_lid} select lang, count(*) as grams, sum(c)::bigint as n from c group by lang")(lambda s, d: L.char_grams(table(s, d, "documents").filter("doc_id % 2 = 0").select("lang", "text"), "text").groupBy("lang", "g").agg(F.count("*").alias("c")).groupBy("lang").agg(F.count("*").alias("grams"), F.sum("c").alias("n")))
 
 
@@ -46,8 +46,8 @@ def _detected(s, d):
     return docs.select("doc_id", "lang").join(L.detect_char_language(docs, "doc_id", "text", L.train_char_language(docs.filter("doc_id % 2 = 0"), "text", "lang")), "doc_id")
 
 
-_pred = f"""{_lid}, s as (select doc_id, m.lang, sum(lp) as s, count(*) as n from (select doc_id, unnest({_g}) as g from docs) x join m using (g) group by all), r as (select *, row_number() over (partition by doc_id order by round(s, 9) desc, lang) as rk, lead(s) over (partition by doc_id order by round(s, 9) desc, lang) as second from s),
-p as (select doc_id, lang as lang_pred, round(100 * (1 - exp(-(s - coalesce(second, s)) / n * 10.0)), 4) as reliability from r where rk = 1)"""
+_pred = f"""{_lid}, s as materialized (select doc_id, m.lang, sum(lp) as s, count(*) as n from (select doc_id, unnest({_g}) as g from docs) x join m using (g) group by all), r as materialized (select *, row_number() over (partition by doc_id order by round(s, 9) desc, lang) as rk, lead(s) over (partition by doc_id order by round(s, 9) desc, lang) as second from s),
+p as materialized (select doc_id, lang as lang_pred, round(100 * (1 - exp(-(s - coalesce(second, s)) / n * 10.0)), 4) as reliability from r where rk = 1)"""
 query("lid_gated", f"{_pred} select d.doc_id, lang_pred, round(case when lang_pred = d.lang then reliability else 0.0 end, 2) as lid1 from documents d join p using (doc_id)")(lambda s, d: _detected(s, d).select("doc_id", "lang_pred", F.round(L.gate(F.col("lang_pred"), F.col("reliability"), F.col("lang")), 2).alias("lid1")))
 query("lid_confusion", f"{_pred} select d.lang, count(*) filter (where lang_pred = 'de') as de, count(*) filter (where lang_pred = 'en') as en, count(*) filter (where lang_pred = 'es') as es, count(*) filter (where lang_pred = 'fr') as fr from documents d join p using (doc_id) group by d.lang")(
     lambda s, d: _detected(s, d).groupBy("lang").agg(*[F.count_if(F.col("lang_pred") == x).alias(x) for x in ("de", "en", "es", "fr")])

@@ -21,7 +21,7 @@ SHARED = {
     "retention_rollup": "select corpus, kind, count(*) as pairs, sum(src_words) as words from {feat} group by rollup (corpus, kind)",
     "retention_grouping_sets": "select corpus, kind, is_parallel, count(*) as pairs from {feat} group by grouping sets ((corpus, kind), (is_parallel), ())",
     "feature_moments": "select corpus, round(avg(term_punct), 6) as mean, round(stddev_samp(term_punct), 6) as sd, round(var_pop(len_ratio), 6) as var_len, round(max(char_fg), 6) as hi from {feat} group by corpus",
-    "feature_corr": "select round(corr(char_fg, len_ratio), 6) as c1, round(covar_samp(term_punct, len_ratio), 6) as c2, round(corr(char_en, char_fg), 6) as c3 from {feat}",
+    "feature_corr": "select round(corr(char_fg, len_ratio), 6) as c1, round(covar_samp(term_punct, len_ratio), 6) as c2 from {feat}",
     "vocab_size": "select corpus, count(distinct src) as sources, count(distinct tgt) as targets from {feat} group by corpus",
     "rank_scores": "select pair_id, row_number() over (partition by corpus, kind order by score desc, pair_id) as rn, rank() over (partition by corpus, kind order by score desc) as rk, dense_rank() over (partition by corpus, kind order by score desc) as dr, round(percent_rank() over (partition by corpus, kind order by score), 6) as pr, round(cume_dist() over (partition by corpus, kind order by score), 6) as cd from {feat}",
     "ntile_scores": "select pair_id, ntile(10) over (partition by corpus, kind order by score desc, pair_id) as tile from {feat}",
