@@ -2,56 +2,19 @@
 
 from __future__ import annotations
 
-import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: A word is a run of anything but the ASCII blanks (space, and tab to carriage return).
-WORD = re.compile(r"[^\x20\x09-\x0D]+")
-#: Lower-cases A-Z only.
-ASCII_LOWER = {65 + i: 97 + i for i in range(26)}
 #: Rows that may be broadcast as a set of ids (16 MB of longs).
 BROADCAST_IDS = 1_000_000
 
 
-def ascii_lower(text: str) -> str:
-    return text.translate(ASCII_LOWER) if not text.isascii() else text.lower()
-
-
-def words(text: str) -> list[str]:
-    return WORD.findall(text)
-
-
-class HashCache(dict):
-    """word -> unsigned 64-bit hash; emptied when it holds ``limit`` words, so memory is bounded."""
-
-    def __init__(self, limit: int = 400_000):
-        super().__init__()
-        self.limit = limit
-
-    def __missing__(self, word: str) -> int:
-        if len(self) >= self.limit:
-            self.clear()
-        h = xxhash.xxh3_64_intdigest(word)
-        if len(word) <= 64:
-            self[word] = h
-        return h
-
-
-_HASHES = HashCache()
-
-
-def word_hashes(tokens: list[str]) -> np.ndarray:
-    return np.fromiter(map(_HASHES.__getitem__, tokens), np.uint64, len(tokens))
-
-
 def mix(h: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser: spreads every input bit over the whole word."""
     h = (h ^ (h >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
