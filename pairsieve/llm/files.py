@@ -18,6 +18,11 @@ def open_store(uri: str) -> tuple[fs.FileSystem, str]:
     return fs.FileSystem.from_uri(uri)
 
 
+def make_folder(uri: str) -> None:
+    store, path = open_store(uri)
+    store.create_dir(path, recursive=True)
+
+
 def write_file(uri: str, fill: Callable[[BinaryIO], None]) -> None:
     store, path = open_store(uri)
     store.create_dir(os.path.dirname(path), recursive=True)

@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from pairsieve.llm.common import batches, map_arrow, materialise, shared_dir, text_of
-from pairsieve.llm.files import write_file
+from pairsieve.llm.files import make_folder, write_file
 from pairsieve.llm.tokens import tokenizer, vocabulary_path
 
 WIDTH = 2
@@ -60,6 +60,7 @@ def _write(it: Iterator[pa.RecordBatch], path: str, separator: int, folder: str,
 def write_flat(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", separator: int = 49407, ids_per_file: int = 128_000_000, folder: str | None = None) -> tuple[str, DataFrame]:
     """(folder of flat files, which document was written where).  The second is the writer's own log; the files have no index."""
     folder = folder or f"{shared_dir(docs.sparkSession)}/flat"
+    make_folder(folder)  # an empty table writes no file
     fn = partial(_write, path=vocabulary_path(vocabulary), separator=separator, folder=folder, ids_per_file=ids_per_file)
     return folder, materialise(map_arrow(text_of(docs), fn, "file string, nth long, doc_id long"), "flat_log")
 
