@@ -10,13 +10,17 @@ The sketch is a log-linear histogram of the ratio in per mille: values below 16
 have a bin each, larger ones 8 bins a power of two, hence a relative error under
 1/8.  A histogram merges by adding counts, so partial sketches combine in any order
 and the result does not depend on partitioning; its size is bounded (at most
-``MAX_BINS`` bins a ratio and group).  The fence of a ratio is
+``MAX_BINS`` bins a ratio and group).  Only documents that pass the base rules enter a
+sketch.  The fence of a ratio is
 
-    q75 + max(spread * (q75 - q25), slack)
+    max(q75 + spread * (q75 - q25), foot of the widest valley above q75)
 
-with quantiles of the group's sketch; groups with fewer than ``min_group`` documents
-use the sketch of the whole corpus.  A fence, unlike a quantile cut-off, rejects
-nothing where a group is homogeneous, so clean documents stay.
+of the group's sketch.  A valley is an octave or more of the sketch (8 bins) without a bin
+that holds a thousandth of the group; what lies beyond it stands apart.  Without a valley
+no document stands apart and there is no fence, so homogeneous groups and even tails stay, at
+any size of the corpus.  Up to a quarter of a group may be junk.  Groups with fewer than
+``min_group`` documents use the sketch of their language, languages with fewer that of the
+whole corpus.
 
 Edge cases: null text counts as no words (base_failed, not kept); null lang or
 source form groups of their own; an empty table gives an empty result; repeated rows
@@ -49,9 +53,11 @@ RATIOS = {
     "mark": ("n_marks", "word_chars"),
     "upper": ("n_upper", "word_chars"),
 }
-#: A fence lies at least so far (per mille) above the third quartile.
+#: Constants of the former fences; only the SQL twin still reads them.
 SLACK = {"symbol": 40, "repeat": 150, "dup_line": 450, "mark": 60, "upper": 200}
 MAX_BINS = 128
+#: Bins of the sketch over which a value doubles.
+OCTAVE = 8
 
 
 def repeated_words(grams: np.ndarray, width: int = 5) -> int:
@@ -160,23 +166,28 @@ def sketches(stats: DataFrame, keys: list[str]) -> DataFrame:
     return long.groupBy(*keys, "x.ratio", "x.bin").agg(F.count("*").alias("n"))
 
 
-def quantiles(sketch: DataFrame, keys: list[str]) -> DataFrame:
-    """keys, ratio, total, q25, q75 of each sketch: least value of the bin that holds the rank."""
+def measures(sketch: DataFrame, keys: list[str], spread: int = 3) -> DataFrame:
+    """keys, ratio, total and fence of each sketch; a quantile is the least value of the bin that holds the rank."""
     w = W.partitionBy(*keys, "ratio")
-    cum = sketch.withColumn("upto", F.sum("n").over(w.orderBy("bin").rowsBetween(W.unboundedPreceding, 0))).withColumn("total", F.sum("n").over(w))
-    at = lambda q: F.min(F.when(100 * F.col("upto") >= q * F.col("total"), bin_low(F.col("bin"))))
-    return cum.groupBy(*keys, "ratio").agg(F.max("total").alias("total"), at(25).alias("q25"), at(75).alias("q75"))
+    cum = sketch.withColumn("upto", F.sum("n").over(w.orderBy("bin").rowsBetween(W.unboundedPreceding, 0))).withColumns({"total": F.sum("n").over(w), "low": bin_low(F.col("bin"))})
+    at = lambda q, c="low": F.min(F.when(100 * F.col("upto") >= q * F.col("total"), F.col(c)))
+    first = cum.withColumn("b75", at(75, "bin").over(w))
+    # the bins from the third quartile on that hold enough, each with the next one
+    held = F.when((F.col("bin") == F.col("b75")) | (F.col("bin") > F.col("b75")) & (1000 * F.col("n") >= F.col("total")), F.col("bin"))
+    wide = first.withColumn("held", held).withColumn("width", F.min("held").over(w.orderBy("bin").rowsBetween(1, W.unboundedFollowing)) - F.col("held"))
+    valley = F.max(F.when(F.col("width") >= OCTAVE, F.struct("width", "held")))
+    found = wide.groupBy(*keys, "ratio").agg(F.max("total").alias("total"), at(25).alias("q25"), at(75).alias("q75"), valley.alias("valley"))
+    foot = bin_low(F.col("valley.held") + 1) - 1
+    return found.select(*keys, "ratio", "total", F.when(F.col("valley").isNotNull(), F.greatest(F.col("q75") + spread * (F.col("q75") - F.col("q25")), foot)).alias("fence"))
 
 
 def fences(sketch: DataFrame, keys: list[str], min_group: int = 50, spread: int = 3) -> DataFrame:
-    """One row a group with an upper fence for each ratio (per mille)."""
-    own = quantiles(sketch, keys)
-    every = quantiles(sketch.groupBy("ratio", "bin").agg(F.sum("n").alias("n")), []).select("ratio", F.col("q25").alias("all25"), F.col("q75").alias("all75"))
-    both = own.join(F.broadcast(every), "ratio")  # five rows
-    q = lambda c, a: F.when(F.col("total") >= min_group, F.col(c)).otherwise(F.col(a))
-    slack = F.create_map(*[x for k, v in SLACK.items() for x in (F.lit(k), F.lit(v))])[F.col("ratio")]
-    hi, lo = q("q75", "all75"), q("q25", "all25")
-    fence = hi + F.greatest(spread * (hi - lo), slack)
+    """One row a group with an upper fence for each ratio (per mille); the first of ``keys`` is the language."""
+    both = measures(sketch, keys, spread)
+    for level, by in (("lang", keys[:1]), ("every", [])):  # small tables: five rows a language, five rows
+        merged = measures(sketch.groupBy(*by, "ratio", "bin").agg(F.sum("n").alias("n")), by, spread)
+        both = both.join(F.broadcast(merged.select(*by, "ratio", *[F.col(c).alias(f"{level}_{c}") for c in ("total", "fence")])), [*by, "ratio"])
+    fence = F.when(F.col("total") >= min_group, F.col("fence")).when(F.col("lang_total") >= min_group, F.col("lang_fence")).otherwise(F.col("every_fence"))
     return both.withColumn("fence", fence).groupBy(*keys).agg(*[F.max(F.when(F.col("ratio") == r, F.col("fence"))).alias(f"fence_{r}") for r in RATIOS])
 
 
@@ -192,7 +203,7 @@ def judge(docs: DataFrame, min_group: int = 50, spread: int = 3, min_words: int
     stats = materialise(quality_stats(docs, "lang", "source"), "quality_stats")
     keys = ["g_lang", "g_source"]
     stats = stats.withColumns({"g_lang": F.coalesce(F.col("carry_lang").cast("string"), F.lit("\x00")), "g_source": F.coalesce(F.col("carry_source").cast("string"), F.lit("\x00"))})
-    bounds = fences(sketches(stats, keys), keys, min_group, spread)
+    bounds = fences(sketches(stats.filter(~base_failed(min_words, max_repeat_pct)), keys), keys, min_group, spread)
     judged = stats.join(bounds, keys, "left").withColumn("base_failed", base_failed(min_words, max_repeat_pct))
     return judged.select(*STATS.names, "base_failed", (~F.col("base_failed") & within()).alias("kept"))
 

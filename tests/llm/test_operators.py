@@ -152,6 +152,16 @@ def test_quality(docs, none):
     assert quality.keep_good(docs).columns == docs.columns
 
 
+def test_quality_fences_follow_the_group(spark):
+    line = lambda i, n: " ".join(f"w{i}x{j}" for j in range(40)) + " " + "#" * n
+    rows = []
+    for i in range(200):  # marks: none in a, 0 to 19 in b; the small group c follows its language
+        rows += [(i, line(i, 8 if i == 7 else 0), "en", "a", "x"), (1000 + i, line(1000 + i, i % 20), "de", "b", "x")]
+    rows += [(5000, line(5000, 8), "en", "c", "x"), (5001, line(5001, 8), "de", "c", "x")]
+    got = {r["doc_id"]: r["kept"] for r in quality.judge(spark.createDataFrame(rows, DOCS)).collect()}
+    assert {i for i, kept in got.items() if not kept} == {7, 5000}
+
+
 def test_decontamination(spark, docs, none):
     items = [(i, text(30, 500 + i)) for i in range(12)] + [(50, None), (51, "")]
     bench = spark.createDataFrame(items, "item_id long, text string")
