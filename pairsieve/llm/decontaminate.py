@@ -13,8 +13,9 @@
    surroundings must reach ``lcs_share`` of the passage, and so must that of its answer (the
    last ``answer_words`` words).  Paraphrases that drop, swap or insert words still pass.
 
-The benchmark is a stated query set, held against all rows in blocks; its size is
-checked (``max_items``).  Edge cases: null text or passage is empty and matches nothing;
+The benchmark is held against all rows in blocks of at most ``max_items`` passages, each
+with a latent space of its own; the hits of a row in all blocks are merged, so any number of
+passages is covered and what the driver holds is bounded.  Edge cases: null text or passage is empty and matches nothing;
 passages under ``min_words`` words are compared whole by step 4's rule alone if their
 words occur; an empty table on either side gives no match; repeated rows are judged each.
 """
@@ -123,11 +124,9 @@ class LatentSpace:
         return [(r * step, c, cos) for (r, c), cos in out.items()]
 
 
-def _latent(docs: DataFrame, benchmark: DataFrame, dims: int, seed: int, max_items: int) -> LatentSpace:
+def _latent(docs: DataFrame, benchmark: DataFrame, dims: int, seed: int) -> LatentSpace:
     passages = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce("text", F.lit("")).alias("text"))
-    rows = passages.limit(max_items + 1).collect()
-    if len(rows) > max_items:
-        raise ValueError(f"more than {max_items} benchmark passages: hold them against the corpus in blocks")
+    rows = passages.collect()  # a block
     rows.sort(key=lambda r: (r["item_id"] is None, r["item_id"], r["text"]))
     items = [(r["item_id"], x) for r, x in zip(rows, term_hashes([r["text"] for r in rows]), strict=True) if x]
     index = {w: i for i, w in enumerate(sorted({w for _, x in items for w in x}), 1)}
@@ -205,14 +204,42 @@ def tightest(want: list[int], near: list[int]) -> float:
     return most / n
 
 
+def blocks_of(benchmark: DataFrame, max_items: int) -> list[DataFrame]:
+    """item_id, text of blocks of at most ``max_items`` rows; one (maybe empty) block at least."""
+    rows = materialise(benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text", F.monotonically_increasing_id().alias("row")), "passages")
+    part = F.shiftright("row", 33)
+    base, at = [], 0
+    for r in rows.groupBy(part.alias("part")).agg(F.count("*").alias("n")).orderBy("part").collect():  # a row for each partition
+        base += [F.lit(r["part"]), F.lit(at)]
+        at += r["n"]
+    if at <= max_items:
+        return [rows.select("item_id", "text")]
+    number = F.create_map(*base)[part].cast("long") + F.col("row").bitwiseAND(F.lit(2**33 - 1))
+    block = F.floor(number / F.lit(max_items))
+    return [rows.filter(block == k).select("item_id", "text") for k in range(-(-at // max_items))]
+
+
 def contamination(docs: DataFrame, benchmark: DataFrame, every: bool = True, dims: int = 256, seed: int = 7, cosine: float = 0.35, cover: float = 0.5, lcs_share: float = 0.6, answer_words: int = 8, max_items: int = 20_000) -> DataFrame:
     """doc_id, n_items, item_id, lcs_share, answer_share, cosine: the best passage of each document.
 
     With ``every`` all documents are returned (n_items 0: clean), else the contaminated ones.
     """
-    space = _latent(docs, benchmark, dims, seed, max_items)
-    fn = partial(_search, space=space, cosine=cosine, cover=cover, lcs_share=lcs_share, answer_words=answer_words, every=every)
-    return map_arrow(text_of(docs), fn, "doc_id long, n_items long, item_id long, lcs_share double, answer_share double, cosine double")
+    schema = "doc_id long, n_items long, item_id long, lcs_share double, answer_share double, cosine double"
+    rule = {"cosine": cosine, "cover": cover, "lcs_share": lcs_share, "answer_words": answer_words}
+    blocks = blocks_of(benchmark, max_items)
+    if len(blocks) == 1:
+        return map_arrow(text_of(docs), partial(_search, space=_latent(docs, blocks[0], dims, seed), every=every, **rule), schema)
+    rows = materialise(text_of(docs).withColumn("row", F.monotonically_increasing_id()), "rows")
+    hits = None
+    for block in blocks:
+        fn = partial(_search, space=_latent(rows, block, dims, seed), every=False, **rule)
+        found = materialise(map_arrow(rows.select(F.col("row").alias("doc_id"), "text"), fn, schema), "hits")
+        hits = found if hits is None else hits.unionByName(found)
+    best = F.min(F.struct((-F.col("lcs_share")).alias("lcs"), F.col("item_id").isNull().alias("none"), "item_id", "answer_share", "cosine")).alias("b")
+    merged = hits.groupBy(F.col("doc_id").alias("row")).agg(F.sum("n_items").alias("n_items"), best)
+    zero = lambda c: F.coalesce(c, F.lit(0.0))
+    values = [F.coalesce("n_items", F.lit(0)).alias("n_items"), F.col("b.item_id").alias("item_id"), zero(-F.col("b.lcs")).alias("lcs_share"), zero(F.col("b.answer_share")).alias("answer_share"), zero(F.col("b.cosine")).alias("cosine")]
+    return rows.select("row", "doc_id").join(merged, "row", "left" if every else "inner").select("doc_id", *values)
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **kw) -> DataFrame:

@@ -177,6 +177,17 @@ def test_decontamination(spark, docs, none):
     assert decontaminate.contamination(none, bench).count() == 0 and decontaminate.contamination(docs, bench.limit(0)).count() == len(rows())
 
 
+def test_decontamination_in_blocks(spark):
+    items = [(i, text(30, 500 + i)) for i in range(7)]
+    bench = spark.createDataFrame(items, "item_id long, text string").repartition(3)
+    assert sum(b.count() for b in decontaminate.blocks_of(bench, 3)) == 7 and max(b.count() for b in decontaminate.blocks_of(bench, 3)) <= 3
+    rows = [(i, text(60, 900 + i) + " " + t) for i, t in items] + [(None, text(90, 1)), (None, items[6][1] + " " + items[0][1]), (3, text(90, 2))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((r["doc_id"] is None, r["doc_id"] or 0, r["n_items"], -1 if r["item_id"] is None else r["item_id"]) for r in decontaminate.contamination(df, bench, max_items=3).collect())
+    assert got == sorted([(False, i, 1, i) for i in range(7)] + [(False, 3, 0, -1), (True, 0, 0, -1), (True, 0, 2, 0)])
+    assert decontaminate.contamination(df, bench, every=False, max_items=3).count() == 8
+
+
 def test_learned(spark, docs, none):
     data = [(i, ("the cat and the dog " if i % 2 else "der hund und die katze ") * 5 + ("moron " if i % 3 == 0 else "friend ") * 2, "en" if i % 2 else "de") for i in range(240)]
     df = spark.createDataFrame(data, "doc_id long, text string, lang string")
