@@ -22,11 +22,15 @@ KEEP = {"A": (0.44, 0.11), "B": (0.36, 0.07)}
 NEGATIVES = {"A": (2.5, 2.4), "B": (2.6, 1.9)}
 
 
+#: Pairs of the documents that the proxy translation is tested on; no fit and no sample of it sees them.
+HELD = "(pair_id div 100000) % 50 = 7"
+
+
 def pair_features(s: SparkSession, d: str, pair: str) -> DataFrame:
-    """All pairs of both corpora with all features, without the held-out documents."""
-    pairs = bitext(s, d, pair).filter(F.expr("(pair_id div 100000) % 50 <> 7"))
-    seed = N.clean_seed(pairs.filter("corpus = 'seed'"), PAIRS[pair])
-    others = table(s, d, "documents").filter("lang <> 'en' and doc_id % 5 = 0").select("lang", "text")
+    """All pairs of both corpora with all features; the models of the features learn without the held-out documents."""
+    pairs = bitext(s, d, pair)
+    seed = N.clean_seed(pairs.filter(f"corpus = 'seed' and not ({HELD})"), PAIRS[pair])
+    others = table(s, d, "documents").filter("lang <> 'en'").select("lang", "text")
     return extract_features(pairs, seed, PAIRS[pair], others)
 
 
@@ -64,12 +68,13 @@ def model_choice(s: SparkSession, d: str, pair: str) -> DataFrame:
 
 def rankings(feats: DataFrame, pair: str) -> DataFrame:
     """Crawled pairs with a column of scores for each way to rank: four models' ways, and the baselines."""
-    sets = scenarios(feats, pair)
+    fit = feats.filter(f"not ({HELD})")
+    sets = scenarios(fit, pair)
     crawl = feats.filter("corpus = 'crawl'")
     for name, model in (("plain", "crawl"), ("best_bic", "crawl_best"), ("union", "union")):
         crawl = S.fit_logistic(sets[model].filter(C.in_train())).score(crawl, name)
     crawl = S.fit_forest(sets["crawl"].filter(C.in_train())).score(crawl, "forest")
-    rule = C.apply_cutoffs(crawl, S.scaled_preset(crawl, PRESETS[f"crawl_{pair}"], KEEP[pair][1])).withColumnRenamed("label", "rule").drop("failed_mask")
+    rule = C.apply_cutoffs(crawl, S.scaled_preset(fit.filter("corpus = 'crawl'"), PRESETS[f"crawl_{pair}"], KEEP[pair][1])).withColumnRenamed("label", "rule").drop("failed_mask")
     return written(rule.withColumns({"product": N.product_score(F.col("plain")), "length_only": F.col("len_ratio"), "random": C.portable_hash(F.col("pair_id"), 11) / F.lit(4294967296.0), "align_only": F.exp(-F.col("align_cost")), "rule": F.col("rule").cast("double")}), "ranked")
 
 
@@ -91,8 +96,8 @@ def run_quality(s: SparkSession, d: str, pair: str) -> DataFrame:
 
 def proxy_table(s: SparkSession, d: str, pair: str, runs: list[str], millions: list[int]) -> DataFrame:
     """run, budget, bleu: BLEU of glosses learnt from the sample that each way to rank buys."""
-    ranked = rankings(pair_features(s, d, pair), pair)
-    held = written(bitext(s, d, pair).filter(F.expr("(pair_id div 100000) % 50 = 7 and kind in (0, 1)")).select("pair_id", "src", "tgt_true"), "held")
+    ranked = rankings(pair_features(s, d, pair), pair).filter(f"not ({HELD})")
+    held = written(bitext(s, d, pair).filter(f"{HELD} and kind in (0, 1)").select("pair_id", "src", "tgt_true"), "held")
     total = ranked.agg(F.sum("src_words")).first()[0] or 0
     out = None
     for run in runs:

@@ -8,7 +8,9 @@ from pairsieve.operators import cutoffs as C
 from pairsieve.operators import scorers as S
 from pairsieve.operators.proxy import proxy_bleu
 from pairsieve.operators.storage import shared_path
+from pairsieve.plans import models as M
 from pairsieve.sources import files
+from pairsieve.sources.bitext import bitext, table
 from pairsieve.spec import FEATURES, PRESETS
 
 
@@ -95,3 +97,17 @@ def test_files_round_trip(spark):
     path = shared_path(spark, "json")
     files.write_json(df, path)
     assert sorted(map(tuple, files.read_json(spark, path).collect())) == rows
+
+
+def test_features_cover_held_out_documents(spark, monkeypatch):
+    d, seen = "/root/testdata/sf0.001", {}
+
+    def extract(pairs, seed, spec, others):
+        seen.update(seed=seed, others=others)
+        return pairs
+
+    monkeypatch.setattr(M, "extract_features", extract)
+    got = M.pair_features(spark, d, "A")
+    assert got.filter(M.HELD).count() > 0 and got.count() == bitext(spark, d, "A").count()
+    assert seen["seed"].filter(M.HELD).count() == 0 < seen["seed"].count()
+    assert seen["others"].count() == table(spark, d, "documents").filter("lang <> 'en'").count()
