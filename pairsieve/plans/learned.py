@@ -38,12 +38,12 @@ _docs = "docs as (select doc_id, lang, string_split(' ' || lower(text) || ' ', '
 _g = "list_transform(generate_series(1, greatest(1, len(cs) - 2)), lambda i: cs[i] || cs[i + 1] || cs[i + 2])"
 _lid = f"""with {_docs}, c as materialized (select lang, g, count(*) as c from (select lang, unnest({_g}) as g from docs where doc_id % 2 = 0) group by all), v as materialized (select count(distinct g) as v from c), t as materialized (select lang, sum(c) as total from c group by lang),
 m as materialized (select t.lang, gs.g, ln((coalesce(c.c, 0) + 0.5::double) / (total + 0.5::double * v)) as lp from (select distinct g from c) gs cross join t cross join v left join c on c.lang = t.lang and c.g = gs.g)"""
-query("lid_char_counts", f"{_lid} select lang, count(*) as grams, sum(c)::bigint as n from c group by lang")(lambda s, d: L.char_grams(table(s, d, "documents").filter("doc_id % 2 = 0").select("lang", "text"), "text").groupBy("lang", "g").agg(F.count("*").alias("c")).groupBy("lang").agg(F.count("*").alias("grams"), F.sum("c").alias("n")))
+query("lid_char_counts", f"{_lid} select lang, count(*) as grams, sum(c)::bigint as n from c group by lang")(lambda s, d: L.char_grams(table(s, d, "documents").select("lang", "text"), "text").groupBy("lang", "g").agg(F.count("*").alias("c")).groupBy("lang").agg(F.count("*").alias("grams"), F.sum("c").alias("n")))
 
 
 def _detected(s, d):
     docs = table(s, d, "documents")
-    return docs.select("doc_id", "lang").join(L.detect_char_language(docs, "doc_id", "text", L.train_char_language(docs.filter("doc_id % 2 = 0"), "text", "lang")), "doc_id")
+    return docs.select("doc_id", "lang").join(L.detect_char_language(docs, "doc_id", "text", L.train_char_language(docs, "text", "lang")), "doc_id")
 
 
 _pred = f"""{_lid}, s as materialized (select doc_id, m.lang, sum(lp) as s, count(*) as n from (select doc_id, unnest({_g}) as g from docs) x join m using (g) group by all), r as materialized (select *, row_number() over (partition by doc_id order by round(s, 9) desc, lang) as rk, lead(s) over (partition by doc_id order by round(s, 9) desc, lang) as second from s),

@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 from pairsieve.functions import native as N
 from pairsieve.operators.cutoffs import criteria_from
 from pairsieve.operators.select import select_by_word_budget
+from pairsieve.plans import registry
 
 
 def one(spark, expr, **cols):
@@ -51,3 +52,9 @@ def test_budget_selection(spark):
             used += w
         got = {r["pair_id"] for r in select_by_word_budget(df, budget, "score").collect()}
         assert got == want
+
+
+def test_language_counts_cover_all_documents(spark, tmp_path):
+    spark.createDataFrame([(1, "ab", "en"), (2, "ab", "en"), (3, "xyz", "de"), (None, "ab", "en")], "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r["lang"]: (r["grams"], r["n"]) for r in registry.queries()["lid_char_counts"](spark, str(tmp_path)).collect()}
+    assert got == {"en": (2, 6), "de": (3, 3)}
