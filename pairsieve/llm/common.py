@@ -84,6 +84,25 @@ def drop_ids(docs: DataFrame, ids: DataFrame, key: str = "doc_id") -> DataFrame:
     return docs.join(gone, docs[key].eqNullSafe(gone["__gone"]), "left_anti")
 
 
+#: Column of a row's own key while a stage decides on rows.
+ROW = "__row"
+
+
+def with_rows(docs: DataFrame) -> DataFrame:
+    """``docs``, materialised, with a key of each row."""
+    return materialise(docs.withColumn(ROW, F.monotonically_increasing_id()), "rows")
+
+
+def by_row(rows: DataFrame) -> DataFrame:
+    """``rows`` of :func:`with_rows` with the row key in place of doc_id, which may be null or repeated."""
+    return rows.drop("doc_id").withColumnRenamed(ROW, "doc_id")
+
+
+def drop_rows(rows: DataFrame, gone: DataFrame) -> DataFrame:
+    """``rows`` of :func:`with_rows` without those whose key is the doc_id of ``gone``, and without the keys."""
+    return drop_ids(rows, materialise(gone.select(F.col("doc_id").alias(ROW)), "gone"), ROW).drop(ROW)
+
+
 def text_of(docs: DataFrame, *cols: str) -> DataFrame:
     """doc_id, text (null: empty) and ``cols`` of ``docs``; further columns are left out of the scan."""
     return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"), *cols)

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairsieve.llm.common import batches, drop_ids, map_arrow, materialise, text_of
+from pairsieve.llm.common import batches, by_row, drop_rows, map_arrow, materialise, text_of, with_rows
 from pairsieve.llm.vectors import Lookup, split_words, text_batches
 
 HITS = pa.schema([("doc_id", pa.int64()), ("n_items", pa.int64()), ("item_id", pa.int64()), ("lcs_share", pa.float64()), ("answer_share", pa.float64()), ("cosine", pa.float64())])
@@ -243,5 +243,6 @@ def contamination(docs: DataFrame, benchmark: DataFrame, every: bool = True, dim
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **kw) -> DataFrame:
-    """``docs`` without the documents that hold a passage of ``benchmark``; all columns."""
-    return drop_ids(docs, materialise(contamination(docs, benchmark, every=False, **kw).select("doc_id").distinct(), "contaminated"))
+    """``docs`` without the rows that hold a passage of ``benchmark``; all columns."""
+    rows = with_rows(docs)
+    return drop_rows(rows, contamination(by_row(rows), benchmark, every=False, **kw))

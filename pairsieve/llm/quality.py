@@ -37,7 +37,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from pairsieve.llm.common import drop_ids, map_arrow, materialise, record_batch, text_of, window_hashes
+from pairsieve.llm.common import by_row, drop_rows, map_arrow, materialise, record_batch, text_of, window_hashes, with_rows
 from pairsieve.llm.vectors import split_words, text_batches
 
 SYMBOLS = "#*$%&|<>"
@@ -209,8 +209,6 @@ def judge(docs: DataFrame, min_group: int = 50, spread: int = 3, min_words: int
 
 
 def keep_good(docs: DataFrame, **kw) -> DataFrame:
-    """``docs`` without the rows that :func:`judge` rejects; all their columns.
-
-    Rows with the same doc_id are one document: it goes if one of them is rejected.
-    """
-    return drop_ids(docs, materialise(judge(docs, **kw).filter(~F.col("kept")).select("doc_id").distinct(), "rejected"))
+    """``docs`` without the rows that :func:`judge` rejects; all their columns."""
+    rows = with_rows(docs)
+    return drop_rows(rows, judge(by_row(rows), **kw).filter(~F.col("kept")))

@@ -188,6 +188,21 @@ def test_decontamination_in_blocks(spark):
     assert decontaminate.contamination(df, bench, every=False, max_items=3).count() == 8
 
 
+def test_stages_decide_by_row(spark):
+    clean, other, item = text(60, 31), text(60, 32), text(30, 33)
+    held = text(60, 34) + " " + item
+    schema = "doc_id long, text string, lang string, source string"
+    table = lambda ts: spark.createDataFrame([(i, t, "en", "s") for i, t in ts], schema)
+    left = lambda df: sorted((r["doc_id"] is None, r["doc_id"] or 0, r["text"]) for r in df.collect())
+    ids = [None, None, 5, 5]
+    both = lambda t: [(True, 0, t), (False, 5, t)]
+    assert left(quality.keep_good(table(zip(ids, [clean, "too short", clean, "too short"], strict=True)))) == sorted(both(clean))
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    assert left(decontaminate.drop_contaminated(table(zip(ids, [clean, held, clean, held], strict=True)), bench)) == sorted(both(clean))
+    copies = [(None, clean), (None, clean), (5, other), (5, other), (9, held), (None, held)]
+    assert left(jaccard.keep_one(table(copies))) == sorted([(True, 0, clean), (False, 5, other), (False, 9, held)])
+
+
 def test_learned(spark, docs, none):
     data = [(i, ("the cat and the dog " if i % 2 else "der hund und die katze ") * 5 + ("moron " if i % 3 == 0 else "friend ") * 2, "en" if i % 2 else "de") for i in range(240)]
     df = spark.createDataFrame(data, "doc_id long, text string, lang string")
