@@ -78,7 +78,7 @@ def _complement(length: int, left: np.ndarray, size: int, most: int) -> list[int
         return None
     have = left > 0
     a = np.arange(1, gap // 2 + 1)
-    pair = np.flatnonzero(have[a] & have[gap - a])
+    pair = np.flatnonzero(have[a] & have[gap - a] & ((2 * a != gap) | (left[a] > 1)))
     if len(pair):
         a = int(a[pair[-1]])
         return [gap - a, a]
@@ -87,7 +87,9 @@ def _complement(length: int, left: np.ndarray, size: int, most: int) -> list[int
     for c in np.flatnonzero(have[1 : gap // 3 + 1])[::-1] + 1:
         rest = gap - int(c)
         a = np.arange(int(c), rest // 2 + 1)
-        pair = np.flatnonzero(have[a] & have[rest - a])
+        twin, same = a == c, 2 * a == rest  # equal parts need as many pieces
+        enough = (~twin | (left[a] > 1)) & (~same | (left[a] > 1)) & (~(twin & same) | (left[a] > 2))
+        pair = np.flatnonzero(have[a] & have[rest - a] & enough)
         if len(pair):
             a = int(a[pair[-1]])
             return [rest - a, a, int(c)]

@@ -104,6 +104,19 @@ def test_packing(docs, none):
     assert packing.pack_documents(none).count() == 0
 
 
+def test_complements_of_equal_parts():
+    def left(**n):
+        out = np.zeros(13, np.int64)
+        for k, v in n.items():
+            out[int(k[1:])] = v
+        return out
+
+    assert packing._complement(6, left(n3=1, n4=1, n2=1), 12, 3) == [4, 2]
+    assert packing._complement(6, left(n3=2, n4=1, n2=1), 12, 3) == [3, 3]
+    assert packing._complement(3, left(n3=2, n5=1, n2=2), 12, 3) == [5, 2, 2]
+    assert packing._complement(3, left(n3=3), 12, 3) == [3, 3, 3] and packing._complement(3, left(n3=2), 12, 3) is None
+
+
 def test_id_files_and_separators(docs, none):
     tok = Tokenizer.from_file(vocabulary_path("byte_bpe_50k.json"))
     files = idfiles.write_ids(docs, docs_per_file=4)
