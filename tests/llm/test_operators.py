@@ -72,13 +72,52 @@ def test_jaccard(spark, docs, none):
                 x, y = sorted((find(a), find(b)))
                 parent[y] = x
     df = spark.createDataFrame(data, DOCS).repartition(4)
-    for leaf in (48, 4):
+    for leaf in (4096, 30):
         got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in jaccard.jaccard_components(df, heavy=8, leaf=leaf).collect()}
         assert got == {i: (len(s), find(i)) for i, s in sets.items()}
     assert jaccard.jaccard_components(docs).count() == len(rows())
     assert jaccard.jaccard_components(none).count() == 0
 
 
+def brute_parts(sets, pct=80):
+    parent = list(range(len(sets)))
+
+    def find(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for a in range(len(sets)):
+        for b in range(a):
+            both = len(sets[a] & sets[b])
+            if 100 * both >= pct * (len(sets[a]) + len(sets[b]) - both):
+                x, y = sorted((find(a), find(b)))
+                parent[y] = x
+    return [find(i) for i in range(len(sets))]
+
+
+def test_voronoi_cells_find_every_component():
+    for seed in range(12):
+        r = random.Random(seed)
+        sets = []
+        for _ in range(r.randint(1, 12)):  # families around a centre, some of them overlapping
+            core = r.sample(range(400), r.randint(5, 90))
+            for _ in range(r.randint(1, 30)):
+                x = set(core)
+                for _ in range(r.randint(0, len(core) // 3)):
+                    x.discard(r.choice(core))
+                    if r.random() < 0.7:
+                        x.add(r.randrange(400, 900))
+                sets.append(x or {1})
+        region = jaccard.Region([np.array(sorted(x), np.uint64) for x in sets], list(range(len(sets))), 80)
+        links = region.join(leaf=4)
+        assert len(links) <= len(sets)
+        assert all(100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]) for a, b in links)
+        want = brute_parts(sets)
+        got = [region.root(i) for i in range(len(sets))]
+        assert len(set(zip(got, want, strict=True))) == len(set(got)) == len(set(want))
+
+
 def test_packing(docs, none):
     for seed in range(4):
         r = random.Random(seed)
