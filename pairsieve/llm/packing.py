@@ -35,8 +35,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from pairsieve.llm.common import batches, map_arrow, materialise, text_of
+from pairsieve.llm.common import map_arrow, materialise, text_of
 from pairsieve.llm.tokens import tokenizer, vocabulary_path
+from pairsieve.llm.vectors import text_batches
 
 SHARES = 256
 
@@ -44,7 +45,7 @@ SHARES = 256
 def _cut(it: Iterator[pa.RecordBatch], path: str, end_id: int, size: int) -> Iterator[pa.RecordBatch]:
     tok, end = tokenizer(path), int(end_id).to_bytes(4, "little")
     step = 4 * size
-    for b in batches(it):
+    for b in text_batches(it, 512):
         doc, piece, start, length, crc = [], [], [], [], []
         for i, ids in zip(b.column("doc_id").to_pylist(), tok.encode_batch(b.column("text").to_pylist()), strict=True):
             ids += end

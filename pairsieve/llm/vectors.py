@@ -26,7 +26,7 @@ _powers = np.ones(1, np.uint64)
 _inverse = np.ones(1, np.uint64)
 
 
-def _tables(n: int) -> tuple[np.ndarray, np.ndarray]:
+def power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     """Powers of the base and of its inverse, at least ``n``."""
     global _powers, _inverse
     if len(_powers) < n:
@@ -61,7 +61,7 @@ class Words:
 
     def hashes(self, longest: int | None = None) -> np.ndarray:
         """Hash of each word, or of its first ``longest`` bytes."""
-        up, down = _tables(len(self.data) + 1)
+        up, down = power_tables(len(self.data) + 1)
         if self.sums is None:
             self.sums = np.zeros(len(self.data) + 1, np.uint64)
             np.cumsum((self.data.astype(np.uint64) + np.uint64(1)) * up[: len(self.data)], out=self.sums[1:])
