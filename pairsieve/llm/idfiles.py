@@ -5,8 +5,8 @@ one zstandard frame a document (its ids, little-endian); an index of (doc_id, of
 frame bytes, ids), 24 bytes a document; the index's offset and count; the magic again.  A short
 document is read by two small reads, without its neighbours.  The dictionary is
 trained on the serialised ids of at most ``sample`` documents (those with the lowest
-hashes of doc_id; a bound of the codec, not of the data encoded) and lies beside the
-files; a reader checks its hash.
+hashes), ``sample_bytes`` of each (a bound of the codec's training, not of the data encoded), and lies
+beside the files; a reader checks its hash.
 
 Edge cases: null text is empty (only the end id); an empty table makes no file; null
 doc_id is kept (first in order); repeated rows are each written; ids over 65,535 make
@@ -29,9 +29,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from pairsieve.llm.common import batches, map_arrow, materialise, shared_dir, text_of
+from pairsieve.llm.common import map_arrow, materialise, shared_dir, text_of
 from pairsieve.llm.files import open_store, read_file, write_file
 from pairsieve.llm.tokens import tokenizer, vocabulary_path
+from pairsieve.llm.vectors import text_batches
 
 MAGIC = b"PSID1"
 ENTRY = np.dtype([("doc_id", "<i8"), ("offset", "<u8"), ("size", "<u4"), ("n", "<u4")])
@@ -45,13 +46,16 @@ def serialise(ids: bytes, width: int) -> bytes:
 
 def _encoded(it: Iterator[pa.RecordBatch], path: str, end: bytes) -> Iterator[tuple[list, list[bytes]]]:
     tok = tokenizer(path)
-    for b in batches(it):
+    for b in text_batches(it, 512):
         yield b.column("doc_id").to_pylist(), [ids + end for ids in tok.encode_batch(b.column("text").to_pylist())]
 
 
-def _sample(it: Iterator[pa.RecordBatch], path: str, end: bytes, width: int) -> Iterator[pa.RecordBatch]:
-    for docs, ids in _encoded(it, path, end):
-        yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array([serialise(x, width)[:16384] for x in ids], pa.binary())], names=["doc_id", "ids"])
+def _sample(it: Iterator[pa.RecordBatch], path: str, end: bytes, width: int, most: int) -> Iterator[pa.RecordBatch]:
+    """The serialised ids of each document, or of a longer one a stretch of ``most`` bytes at a place that its content gives."""
+    for _, ids in _encoded(it, path, end):
+        raw = [serialise(x, width) for x in ids]
+        at = [zlib.crc32(x) % (len(x) - most + 1) // width * width if len(x) > most else 0 for x in raw]
+        yield pa.RecordBatch.from_arrays([pa.array([x[a : a + most] for x, a in zip(raw, at, strict=True)], pa.binary())], names=["ids"])
 
 
 def train_dictionary(samples: list[bytes], size: int = 65_536) -> bytes:
@@ -90,18 +94,21 @@ def _write(it: Iterator[pa.RecordBatch], path: str, end: bytes, width: int, fold
     yield pa.RecordBatch.from_arrays([pa.array([number], pa.int64()), pa.array([uri]), pa.array([sum(e[3] for e in entries)], pa.int64()), pa.array([len(entries)], pa.int64())], names=["file", "uri", "n_tokens", "n_docs"])
 
 
-def write_ids(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", end_id: int = 2, sample: int = 800, docs_per_file: int = 20_000, level: int = 3, folder: str | None = None) -> DataFrame:
-    """Writes ``docs`` in ascending doc_id order; file, uri, n_tokens, n_docs of each file (file numbers ascend with doc_id)."""
+def write_ids(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", end_id: int = 2, sample: int = 800, sample_bytes: int = 16_384, file_bytes: int = 32 << 20, docs_per_file: int = 20_000, level: int = 3, folder: str | None = None) -> DataFrame:
+    """Writes ``docs`` in ascending doc_id order; file, uri, n_tokens, n_docs of each file (file numbers ascend with doc_id).
+
+    There are as many files as ``file_bytes`` of text and ``docs_per_file`` documents a file ask for, whichever is more.
+    """
     path, folder = vocabulary_path(vocabulary), folder or f"{shared_dir(docs.sparkSession)}/ids"
     width = 2 if max(tokenizer(path).tokenizer.get_vocab_size(), end_id + 1) <= 65_536 else 4
     end = int(end_id).to_bytes(4, "little")
     texts = text_of(docs)
-    low = texts.select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    chosen = texts.join(F.broadcast(low.distinct()), "doc_id", "left_semi")
-    drawn = map_arrow(chosen, partial(_sample, path=path, end=end, width=width), "doc_id long, ids binary").limit(2 * sample).collect()
-    words = train_dictionary([bytes(r["ids"]) for r in sorted(drawn, key=lambda r: (r["doc_id"], bytes(r["ids"])))])
+    low = texts.orderBy(F.xxhash64("doc_id", "text"), "doc_id", "text").limit(sample)
+    drawn = map_arrow(low, partial(_sample, path=path, end=end, width=width, most=sample_bytes), "ids binary").collect()  # ``sample`` rows at most
+    words = train_dictionary(sorted(bytes(r["ids"]) for r in drawn))
     write_file(f"{folder}/dictionary", lambda out: out.write(words))
-    n = max(1, -(-docs.count() // docs_per_file))
+    rows, size = texts.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()
+    n = max(1, -(-rows // docs_per_file), -(-size // file_bytes))
     ordered = texts.repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
     fn = partial(_write, path=path, end=end, width=width, folder=folder, level=level)
     return materialise(map_arrow(ordered, fn, "file long, uri string, n_tokens long, n_docs long"), "id_files")
