@@ -15,7 +15,8 @@ from pyarrow import fs
 
 
 def open_store(uri: str) -> tuple[fs.FileSystem, str]:
-    return fs.FileSystem.from_uri(uri)
+    """The store of ``uri``; Spark writes local ones as file:/path."""
+    return fs.FileSystem.from_uri("file://" + uri[5:] if uri.startswith("file:/") and not uri.startswith("file://") else uri)
 
 
 def make_folder(uri: str) -> None:
@@ -29,6 +30,8 @@ def write_file(uri: str, fill: Callable[[BinaryIO], None]) -> None:
     part = f"{os.path.dirname(path)}/_{uuid.uuid4().hex}"
     with store.open_output_stream(part) as out:
         fill(out)
+    if store.get_file_info(path).type != fs.FileType.NotFound:  # of an earlier attempt of this task; not every store renames onto a file
+        store.delete_file(path)
     store.move(part, path)
 
 
@@ -41,5 +44,4 @@ def read_file(uri: str) -> bytes:
 def read_range(uri: str, start: int, length: int) -> bytes:
     store, path = open_store(uri)
     with store.open_input_file(path) as f:
-        f.seek(start)
-        return f.read(length)
+        return f.read_at(length, start)
