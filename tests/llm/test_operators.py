@@ -158,7 +158,7 @@ def test_complements_of_equal_parts():
 
 def test_id_files_and_separators(docs, none):
     tok = Tokenizer.from_file(vocabulary_path("byte_bpe_50k.json"))
-    files = idfiles.write_ids(docs, docs_per_file=4)
+    files = idfiles.write_ids(docs, docs_per_file=4, sample_bytes=64)
     got = [(x["doc_id"], x["n_tokens"], x["ids_crc32"]) for x in idfiles.read_ids(files).orderBy("start").collect()]
     assert [g[0] is not None for g in got] == sorted(g[0] is not None for g in got)
     for i, t, *_ in rows():
@@ -173,6 +173,30 @@ def test_id_files_and_separators(docs, none):
     assert separators.token_counts(none).count() == 0
 
 
+def test_separators_of_a_million_short_documents(spark, tmp_path):
+    n = np.random.default_rng(1).integers(0, 4, 1_000_000)
+    ids = np.full(int(n.sum()) + len(n), 5, "<u2")
+    ends = np.cumsum(n + 1) - 1
+    ids[ends] = 49407
+    (tmp_path / "many.ids").write_bytes(ids.tobytes() + b"\x05\x00" * 3)
+    found = separators.scan_separators(separators.block_table(spark, str(tmp_path), 1 << 18))
+    got = found.agg(F.count("*"), F.sum("n_tokens"), F.sum(F.col("nth") * F.col("start")), F.sum(F.col("nth") * F.col("n_tokens")), F.sum(F.when(F.col("ended"), 0).otherwise(1))).first()
+    at = np.arange(len(n) + 1)
+    starts, counts = np.append(0, ends + 1), np.append(n, 3)
+    assert tuple(got) == (len(n) + 1, counts.sum(), (at * starts).sum(), (at * counts).sum(), 1)
+
+
+def test_separators_in_a_file_over_two_gigabytes(spark, tmp_path):
+    ends = [3, 900_000_000, 1_100_000_000, 1_100_000_001]  # ids; the file is sparse
+    with open(tmp_path / "large.ids", "wb") as f:
+        for e in ends:
+            f.seek(2 * e)
+            f.write((49407).to_bytes(2, "little"))
+        f.truncate(2 * 1_100_000_010)
+    got = separators.scan_separators(separators.block_table(spark, str(tmp_path), 1 << 24)).orderBy("nth").collect()
+    assert [(r["start"], r["n_tokens"], r["ended"]) for r in got] == [(0, 3, True), (4, ends[1] - 4, True), (ends[1] + 1, ends[2] - ends[1] - 1, True), (ends[2] + 1, 0, True), (ends[3] + 1, 8, False)]
+
+
 def test_surrogates(spark, docs, none):
     df = spark.createDataFrame([(1, "Mr. John Smith, card 4111 1111 1111 1111, a.b@mail.example.com"), (2, "John Smith and A.B@mail.example.com"), (3, None)], "doc_id long, text string")
     out, table = surrogates.replace_entities(df)
