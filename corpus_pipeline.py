@@ -14,6 +14,7 @@ from pairsieve.llm.decontaminate import drop_contaminated
 from pairsieve.llm.jaccard import keep_one
 from pairsieve.llm.packing import pack_documents
 from pairsieve.llm.quality import keep_good
+from pairsieve.llm.queries import TABLES_KEY
 from pairsieve.llm.surrogates import without_personal_data
 
 
@@ -30,7 +31,7 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return without_personal_data(docs)
+    return without_personal_data(docs, TABLES_KEY)
 
 
 def sequence_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

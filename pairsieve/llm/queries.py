@@ -10,6 +10,10 @@ from pyspark.sql import functions as F
 from pairsieve.llm import decontaminate, idfiles, jaccard, langid, packing, quality, secretscan, separators, surrogates, toxicity
 
 
+#: Key of the surrogates of the given, invented tables; real data need a secret one.
+TABLES_KEY = "invented-tables"
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -24,7 +28,7 @@ def op1_separator_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return surrogates.replace_entities(table(spark, sf_dir, "documents").select("doc_id", "text"))[0]
+    return surrogates.replace_entities(table(spark, sf_dir, "documents").select("doc_id", "text"), TABLES_KEY)[0]
 
 
 def op3_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:

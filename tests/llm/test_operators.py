@@ -199,21 +199,49 @@ def test_separators_in_a_file_over_two_gigabytes(spark, tmp_path):
 
 def test_surrogates(spark, docs, none):
     df = spark.createDataFrame([(1, "Mr. John Smith, card 4111 1111 1111 1111, a.b@mail.example.com"), (2, "John Smith and A.B@mail.example.com"), (3, None)], "doc_id long, text string")
-    out, table = surrogates.replace_entities(df)
+    out, table = surrogates.replace_entities(df, "k")
     t = {x["doc_id"]: x["text"] for x in out.collect()}
     assert "Smith" not in t[1] + t[2] and "4111 1111" not in t[1] and t[3] is None
     name = t[2].split(" and ")[0]
     assert name in t[1] and t[1].split(", ")[2].lower() == t[2].split(" and ")[1].lower()
     assert table.select("t", "s").distinct().count() == table.count()
-    assert surrogates.replace_entities(docs)[0].count() == len(rows()) and surrogates.without_personal_data(none).count() == 0
+    assert surrogates.replace_entities(docs, "k")[0].count() == len(rows()) and surrogates.without_personal_data(none, "k").count() == 0
     # one-digit octets leave few values, so that some must be drawn again
     crowded = spark.createDataFrame([(i, f"host 1.2.{i % 10}.{i // 10}") for i in range(100)], "doc_id long, text string")
-    out, table = surrogates.replace_entities(crowded)
+    out, table = surrogates.replace_entities(crowded, "k")
     made = {x["s"] for x in table.collect()}
     assert len(made) == 100 and not made & {x["n"] for x in table.collect()}
     assert {x["text"].split()[-1] for x in out.collect()} == made
 
 
+def test_surrogates_follow_an_entity(spark):
+    said = [
+        "Ms Kim Lee met Dr Kim Lee.", "Mr. John Smith came. Mr. Smith left, and Smith slept. JOHN SMITH woke; John sang.", "Ms Alex Brown spoke. Alex Brown left. Brown trees stay brown.",
+        "call +1 (743) 555-3824 or 743-555-3824", "Dr Kim Lee wrote.", "Mrs. Smith saw Mr. John Smith.", None, "", "nothing here",
+    ]
+    df = spark.createDataFrame([(None if i % 2 else 7, t, 5) for i, t in enumerate(said)], "doc_id long, text string, n_entities long")
+    out, table = surrogates.replace_entities(df.withColumn("at", F.monotonically_increasing_id()), "k")
+    got = [r["text"] for r in out.orderBy("at").collect()]
+    for name in ("Kim", "Lee", "John", "JOHN", "Smith", "SMITH", "Alex", "Brown", "743", "3824"):
+        assert not any(name in t for t in got[:6] if t), (name, got)
+    first, second = got[0].split(" met ")
+    assert first[3:] == second[3:-1] and first.split()[1] in surrogates.FIRST["f", "latin"] and got[4] == f"{second[:-1]} wrote."
+    who = got[1].split(" came.")[0].removeprefix("Mr. ")
+    given, family = who.split()
+    assert given in surrogates.FIRST["m", "latin"] and got[1] == f"Mr. {who} came. Mr. {family} left, and {family} slept. {who.upper()} woke; {given} sang."
+    alex = got[2].split(" spoke.")[0].removeprefix("Ms ")
+    assert got[2] == f"Ms {alex} spoke. {alex} left. {alex.split()[1]} trees stay brown."
+    a, b = ["".join(c for c in x if c.isdigit()) for x in got[3].split(" or ")]
+    assert a == "1" + b and got[3].startswith("call +1 (")
+    other = got[5].split()[1]
+    assert got[5] == f"Mrs. {other} saw Mr. {who}." and other != family
+    assert got[6:] == [None, "", "nothing here"]
+    assert [r["n_entities"] for r in out.orderBy("at").collect()] == [2, 5, 3, 2, 1, 2, 0, 0, 0]
+    assert surrogates.without_personal_data(df, "k").select("n_entities").distinct().collect()[0][0] == 5
+    again = surrogates.replace_entities(df, "another")[0].filter("text like 'call%'").first()["text"]
+    assert again != got[3]
+
+
 def test_secrets(docs, none):
     got = {(x["doc_id"], x["spans"]): x for x in secretscan.scan(docs)[0].filter("doc_id = 12").collect()}
     spans = sorted(s for _, s in got)
