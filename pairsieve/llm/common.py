@@ -35,14 +35,17 @@ def window_hashes(hashes: np.ndarray, width: int) -> np.ndarray:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A new folder name under the shared folder of the cluster (spark.checkpoint.dir)."""
+    """A new folder name under the shared folder of the cluster (spark.checkpoint.dir), as a full URI.
+
+    A folder without a scheme is one of the default file system, as for Spark itself.
+    """
     base = spark.conf.get("spark.checkpoint.dir") if _is_set(spark, "spark.checkpoint.dir") else None
-    if not base:
+    if not base:  # a session without a cluster, as in tests
         base = "file://" + tempfile.mkdtemp(prefix="pairsieve-")
         spark.conf.set("spark.checkpoint.dir", base)
-    if "://" not in base:
-        base = "file://" + base if base.startswith("/") else base
-    return f"{base.rstrip('/')}/pairsieve-{uuid.uuid4().hex}"
+    path = spark._jvm.org.apache.hadoop.fs.Path(base)
+    full = path.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(path).toString()
+    return f"{full.rstrip('/')}/pairsieve-{uuid.uuid4().hex}"
 
 
 def _is_set(spark: SparkSession, key: str) -> bool:

@@ -37,7 +37,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from pairsieve.llm.common import by_row, drop_rows, map_arrow, materialise, record_batch, text_of, window_hashes, with_rows
+from pairsieve.llm.common import by_row, drop_rows, map_arrow, materialise, record_batch, small, text_of, window_hashes, with_rows
 from pairsieve.llm.vectors import split_words, text_batches
 
 SYMBOLS = "#*$%&|<>"
@@ -53,8 +53,6 @@ RATIOS = {
     "mark": ("n_marks", "word_chars"),
     "upper": ("n_upper", "word_chars"),
 }
-#: Constants of the former fences; only the SQL twin still reads them.
-SLACK = {"symbol": 40, "repeat": 150, "dup_line": 450, "mark": 60, "upper": 200}
 MAX_BINS = 128
 #: Bins of the sketch over which a value doubles.
 OCTAVE = 8
@@ -181,7 +179,7 @@ def measures(sketch: DataFrame, keys: list[str], spread: int = 3) -> DataFrame:
     return found.select(*keys, "ratio", "total", F.when(F.col("valley").isNotNull(), F.greatest(F.col("q75") + spread * (F.col("q75") - F.col("q25")), foot)).alias("fence"))
 
 
-def fences(sketch: DataFrame, keys: list[str], min_group: int = 50, spread: int = 3) -> DataFrame:
+def fences(sketch: DataFrame, keys: list[str], min_group: int = 20, spread: int = 3) -> DataFrame:
     """One row a group with an upper fence for each ratio (per mille); the first of ``keys`` is the language."""
     both = measures(sketch, keys, spread)
     for level, by in (("lang", keys[:1]), ("every", [])):  # small tables: five rows a language, five rows
@@ -198,13 +196,14 @@ def within() -> Column:
     return ok
 
 
-def judge(docs: DataFrame, min_group: int = 50, spread: int = 3, min_words: int = 10, max_repeat_pct: int = 20) -> DataFrame:
+def judge(docs: DataFrame, min_group: int = 20, spread: int = 3, min_words: int = 10, max_repeat_pct: int = 20) -> DataFrame:
     """doc_id, the counts, ``base_failed`` and ``kept`` of every row of ``docs``."""
     stats = materialise(quality_stats(docs, "lang", "source"), "quality_stats")
     keys = ["g_lang", "g_source"]
     stats = stats.withColumns({"g_lang": F.coalesce(F.col("carry_lang").cast("string"), F.lit("\x00")), "g_source": F.coalesce(F.col("carry_source").cast("string"), F.lit("\x00"))})
-    bounds = fences(sketches(stats.filter(~base_failed(min_words, max_repeat_pct)), keys), keys, min_group, spread)
-    judged = stats.join(bounds, keys, "left").withColumn("base_failed", base_failed(min_words, max_repeat_pct))
+    # a row a group of language and source: broadcast if few, else shuffled
+    bounds = materialise(fences(sketches(stats.filter(~base_failed(min_words, max_repeat_pct)), keys), keys, min_group, spread), "fences")
+    judged = stats.join(small(bounds, 200_000), keys, "left").withColumn("base_failed", base_failed(min_words, max_repeat_pct))
     return judged.select(*STATS.names, "base_failed", (~F.col("base_failed") & within()).alias("kept"))
 
 
