@@ -15,6 +15,20 @@ def tokens(c: Column) -> Column:
     return F.filter(F.split(c, " +"), lambda w: w != "")
 
 
+#: A run of letters, marks and digits, or one other character that is not a blank.
+WORD = r"[\p{L}\p{M}\p{N}]+|[^\s\p{L}\p{M}\p{N}]"
+
+
+def words(c: Column, lower: bool = True) -> Column:
+    """Words and punctuation marks of a text, each mark by itself."""
+    return F.regexp_extract_all(F.lower(c) if lower else c, F.lit(WORD), F.lit(0))
+
+
+def cut_words(c: Column, length: int = 10) -> Column:
+    """Words and marks of at most ``length`` characters: bounds the vocabulary of the aligner."""
+    return F.transform(words(c), lambda w: F.substring(w, 1, length))
+
+
 def n_tokens(c: Column) -> Column:
     return F.size(tokens(c))
 

@@ -10,14 +10,15 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import partial
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.operators.lexical import cut_tokens
-from pairsieve.operators.storage import written
+from pairsieve.functions.native import cut_words
+from pairsieve.operators.storage import few, written
 
 JUMPS, FERTILITIES = 8, 4  # larger jumps and fertilities share the last class
 MODELS = {"lexical": (False, False), "jump": (True, False), "fertility": (True, True)}
@@ -36,7 +37,7 @@ class Priors:
 def start(df: DataFrame, length: int = 10, reverse: bool = False) -> DataFrame:
     """Tokens and diagonal links (1-based source place of each target word)."""
     a, b = ("tgt", "src") if reverse else ("src", "tgt")
-    t = df.select("pair_id", cut_tokens(F.col(a), length).alias("es"), cut_tokens(F.col(b), length).alias("fs")).filter("size(es) > 0 and size(fs) > 0")
+    t = df.select("pair_id", cut_words(F.col(a), length).alias("es"), cut_words(F.col(b), length).alias("fs")).filter("size(es) > 0 and size(fs) > 0")
     return t.withColumns({"links": F.expr("transform(fs, (f, j) -> cast(least(size(es), floor(j * size(es) / size(fs)) + 1) as int))"), "score": F.lit(0.0)})
 
 
@@ -49,14 +50,59 @@ def estimate_priors(state: DataFrame) -> Priors:
     return Priors(linked, fert, jump)
 
 
+def symmetrised_priors(df: DataFrame, links: DataFrame, length: int = 10) -> tuple[Priors, Priors]:
+    """Priors of both directions from the symmetrised ``links`` (0-based i, j) of the pairs of ``df``.
+
+    A word that several words are linked to counts with each of them; one without a link counts with
+    the empty word; its fertility is the number of its links; a jump leads from the mean place
+    of the links of a word to that of the next linked word.
+    """
+    t = start(df, length).select("pair_id", "es", "fs").join(links, "pair_id")
+    return _one_way(t, "es", "fs", "i", "j"), _one_way(t, "fs", "es", "j", "i")
+
+
+def _one_way(t: DataFrame, es: str, fs: str, i: str, j: str) -> Priors:
+    at = F.expr(f"transform(sequence(0, size({fs}) - 1), k -> transform(filter(links, x -> x.{j} = k), x -> x.{i}))")
+    rows = t.withColumn("to", at)
+    each = F.expr(f"flatten(transform({fs}, (f, k) -> if(size(to[k]) = 0, array(struct('' as e, f as f)), transform(to[k], i -> struct({es}[i] as e, f as f)))))")
+    lexical = rows.select(F.explode(each).alias("x")).groupBy("x.e", "x.f").agg(F.count("*").alias("c"))
+    fert = F.expr(f"transform({es}, (e, k) -> struct(e as e, least(size(filter(links, x -> x.{i} = k)), {FERTILITIES}) as k))")
+    fertility = t.select(F.explode(fert).alias("x")).groupBy("x.e", "x.k").agg(F.count("*").alias("c"))
+    mean = "transform(filter(to, x -> size(x) > 0), x -> floor(aggregate(x, 0D, (a, b) -> a + b) / size(x)))"
+    steps = rows.withColumn("m", F.expr(mean)).select(F.explode(F.expr(f"transform(filter(sequence(0, size(m) - 1), k -> k > 0 and size(m) > 1), k -> cast(greatest(-{JUMPS}, least({JUMPS}, m[k] - m[k - 1])) as int))")).alias("d"))
+    return Priors(lexical, fertility, steps.groupBy("d").agg(F.count("*").alias("c")))
+
+
+def save_priors(priors: Priors, path: str) -> None:
+    """One folder a table, to align later data with them."""
+    for name in ("lexical", "fertility", "jump"):
+        getattr(priors, name).write.parquet(f"{path}/{name}")
+
+
+def load_priors(spark: SparkSession, path: str) -> Priors:
+    return Priors(*[spark.read.parquet(f"{path}/{name}") for name in ("lexical", "fertility", "jump")])
+
+
+def train_both(seed: DataFrame, sweeps: int = 3, rule: str = "grow_final", model: str = "fertility", **kw) -> tuple[Priors, Priors]:
+    """Priors of both directions, from the symmetrised links of the cleaned seed corpus."""
+    (fw, _), (bw, _) = train(seed, sweeps, model, **kw), train(seed, sweeps, model, reverse=True, **kw)
+    links = written(symmetrise(links_of(fw), links_of(bw, reverse=True), rule), "links")
+    return tuple(Priors(*[written(t, "priors") for t in (p.lexical, p.fertility, p.jump)]) for p in symmetrised_priors(seed, links))
+
+
 def _joined(state: DataFrame, priors: Priors) -> DataFrame:
     """Each pair with its own part of the lexical and fertility counts."""
     words = state.select("pair_id", F.explode(F.array_distinct(F.concat(F.array(F.lit("")), "es"))).alias("e"))
     cross = state.select("pair_id", F.explode(F.array_distinct(F.concat(F.array(F.lit("")), "es"))).alias("e"), F.array_distinct("fs").alias("fs")).select("pair_id", "e", F.explode("fs").alias("f"))
-    lex = cross.join(priors.lexical, ["e", "f"]).groupBy("pair_id").agg(F.collect_list(F.struct("e", "f", "c")).alias("lex"))
+    # the empty word is in every pair: its rows are a table of their own, so that no task gets all pairs for it
+    null = priors.lexical.filter("e = ''").select("f", "c")
+    named = cross.filter("e <> ''").join(priors.lexical, ["e", "f"])
+    alone = cross.filter("e = ''").join(few(null), "f").select("e", "f", "pair_id", "c")
+    lex = named.select("e", "f", "pair_id", "c").unionByName(alone).groupBy("pair_id").agg(F.collect_list(F.struct("e", "f", "c")).alias("lex"))
     of = priors.lexical.groupBy("e").agg(F.sum("c").alias("total"))
     fert = priors.fertility.groupBy("e").agg(F.map_from_entries(F.collect_list(F.struct("k", "c"))).alias("ks"))  # few classes a word
-    facts = words.join(of, "e", "left").join(fert, "e", "left").groupBy("pair_id").agg(F.collect_list(F.struct("e", "total", "ks")).alias("facts"))
+    known = few(written(of.join(fert, "e", "left"), "facts"))  # a row a word: broadcast unless the vocabulary is very large
+    facts = words.join(known, "e", "left").groupBy("pair_id").agg(F.collect_list(F.struct("e", "total", "ks")).alias("facts"))
     return state.join(lex, "pair_id", "left").join(facts, "pair_id", "left")
 
 
@@ -141,12 +187,49 @@ def links_of(state: DataFrame, reverse: bool = False) -> DataFrame:
 
 
 def symmetrise(forward: DataFrame, backward: DataFrame, rule: str = "intersection") -> DataFrame:
-    """pair_id, links by intersection or union of both directions."""
+    """pair_id, links of both directions by ``rule``: intersection, union, grow (the intersection, and links of
+    the union that touch one already taken, also by a corner, while a word of theirs has none), grow_final (and
+    then links of the union of which a word has none)."""
     both = forward.join(backward.withColumnRenamed("links", "back"), "pair_id")
+    if rule in ("grow", "grow_final"):
+        run = partial(_grown, final=rule == "grow_final")
+        return both.select("pair_id", "links", "back").mapInPandas(run, "pair_id long, links array<struct<i:int,j:int>>")
     merged = {"intersection": F.array_intersect, "union": F.array_union}[rule]("links", "back")
     return both.select("pair_id", merged.alias("links"))
 
 
+def grow(one: set[tuple[int, int]], other: set[tuple[int, int]], final: bool) -> list[tuple[int, int]]:
+    """Links grown from those that both directions have; in the order of source and target places."""
+    taken, rest = set(one & other), sorted(one | other)
+    rows, cols = {i for i, _ in taken}, {j for _, j in taken}
+
+    def add(i: int, j: int) -> None:
+        taken.add((i, j))
+        rows.add(i)
+        cols.add(j)
+
+    more = True
+    while more:
+        more = False
+        for i, j in rest:
+            if (i, j) not in taken and (i not in rows or j not in cols) and any((i + a, j + b) in taken for a in (-1, 0, 1) for b in (-1, 0, 1)):
+                add(i, j)
+                more = True
+    if final:
+        for side in (one, other):
+            for i, j in sorted(side):
+                if (i, j) not in taken and (i not in rows or j not in cols):
+                    add(i, j)
+    return sorted(taken)
+
+
+def _grown(frames: Iterator[pd.DataFrame], final: bool) -> Iterator[pd.DataFrame]:
+    plain = lambda ls: {(int(x["i"]), int(x["j"])) for x in ls}
+    for frame in frames:
+        new = [[{"i": i, "j": j} for i, j in grow(plain(a), plain(b), final)] for a, b in zip(frame["links"], frame["back"], strict=True)]
+        yield pd.DataFrame({"pair_id": frame["pair_id"], "links": new})
+
+
 def alignment_error(found: DataFrame, gold: DataFrame) -> DataFrame:
     """One row: precision, recall and error rate of links against known ones."""
     t = found.join(gold.withColumnRenamed("links", "gold"), "pair_id").agg(F.sum(F.size(F.array_intersect("links", "gold"))).alias("hit"), F.sum(F.size("links")).alias("n"), F.sum(F.size("gold")).alias("m"))

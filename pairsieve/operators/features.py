@@ -7,12 +7,14 @@ from pyspark.sql import functions as F
 
 from pairsieve.functions import native as N
 from pairsieve.functions.numerals import numeral_similarity
+from pairsieve.operators import aligner as A
 from pairsieve.operators import lexical as L
+from pairsieve.operators import ngram as G
 from pairsieve.operators.storage import written
 from pairsieve.spec import PairSpec
 
 #: What a feature is worth when no model could score the side: the floor of its model.
-MISSING = {"align_cost": 13.8155, "lm_src_h": 7.0, "lm_tgt_h": 7.0, "lid1_src": 0.0, "lid1_tgt": 0.0, "char_en": 0.0, "char_fg": 0.0, "term_punct": -10.0, "numeral_sim": 0.0, "corpus_ok": 0.0}
+MISSING = {"align_cost": 13.8155, "lm_src_h": 7.0, "lm_tgt_h": 7.0, "lid1_src": 0.0, "lid1_tgt": 0.0, "lid2_src": 0.0, "lid2_tgt": 0.0, "char_en": 0.0, "char_fg": 0.0, "term_punct": -10.0, "numeral_sim": 0.0, "corpus_ok": 0.0}
 
 
 def language_feature(df: DataFrame, side: str, expected: str, model: DataFrame) -> DataFrame:
@@ -21,8 +23,18 @@ def language_feature(df: DataFrame, side: str, expected: str, model: DataFrame)
     return seen.select("pair_id", L.gate(F.col("lang_pred"), F.col("reliability"), F.lit(expected)).alias(f"lid1_{side}"))
 
 
-def extract_features(df: DataFrame, seed: DataFrame, spec: PairSpec, other_languages: DataFrame | None = None, rounds: int = 2) -> DataFrame:
-    """``df`` with all features.  ``seed``: the cleaned parallel text that all models learn from.
+def second_language_feature(df: DataFrame, side: str, expected: str, model: DataFrame) -> DataFrame:
+    """pair_id, lid2_<side>: probability if the second detector finds the expected language, else 0."""
+    seen = L.detect_byte_language(df, "pair_id", side, model)
+    return seen.select("pair_id", L.gate(F.col("lang_pred"), F.col("probability"), F.lit(expected)).alias(f"lid2_{side}"))
+
+
+def extract_features(df: DataFrame, seed: DataFrame, spec: PairSpec, other_languages: DataFrame | None = None, aligner: str = "sampled", sweeps: int = 3, merges: int = 37_000, max_order: int = 20, eps: float = 0.002) -> DataFrame:
+    """``df`` with all fifteen features.  ``seed``: the cleaned parallel text that all models learn from.
+
+    ``aligner`` sampled: links of both directions, priors from the symmetrised links, one sweep
+    over ``df``, the mean cost of both directions; em: the lexical table alone.  The language models are of
+    subwords, grown to at most ``max_order`` and pruned at ``eps``.
 
     ``other_languages`` (lang, text) widens the detector beyond the two sides of the pair.
     All feature shards are keyed by pair_id, so their joins share one partitioning.
@@ -32,13 +44,15 @@ def extract_features(df: DataFrame, seed: DataFrame, spec: PairSpec, other_langu
     if other_languages is not None:
         sides = sides.unionByName(other_languages.select("lang", "text"))
     detector = written(L.train_char_language(sides, "text", "lang"), "detector")
-    shards = [L.align_cost(df, L.ibm1(seed, rounds))]
+    second = written(L.train_byte_language(sides, "text", "lang"), "second_detector")
+    shards = [A.both_directions(df, *A.train_both(seed, sweeps)) if aligner == "sampled" else L.align_cost(df, L.ibm1(seed, 2))]
     for side, expected in (("src", spec.src_lang), ("tgt", spec.tgt_lang)):
-        model = L.kneser_ney_bigram(L.bigrams(seed, side))
-        shards.append(L.cross_entropy(df, side, model).withColumnRenamed("entropy", f"lm_{side}_h"))
+        learnt, model = G.train_subword_model(seed, side, merges, max_order, eps)
+        shards.append(G.entropy(G.subwords(df, "pair_id", side, learnt), "pair_id", model).withColumnRenamed("entropy", f"lm_{side}_h"))
         shards.append(language_feature(df, side, expected, detector))
+        shards.append(second_language_feature(df, side, expected, second))
     out = numeral_similarity(N.native_features(df, spec))
-    for shard in shards:
+    for shard in [written(x, "shard") for x in shards]:
         out = out.join(shard, "pair_id", "left")
     out = out.withColumns({f: F.coalesce(F.col(f).cast("double"), F.lit(v)) for f, v in MISSING.items()})
     a, b = F.col("lm_src_h"), F.col("lm_tgt_h")

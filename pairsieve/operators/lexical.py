@@ -7,6 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from pairsieve.functions.native import tokens
+from pairsieve.operators.storage import few, written
 
 
 def cut_tokens(c: Column, length: int = 10, lower: bool = True) -> Column:
@@ -42,34 +43,6 @@ def align_cost(df: DataFrame, t: DataFrame, floor: float = 1e-6, length: int = 1
     return best.groupBy("pair_id").agg(F.avg(-F.log(F.greatest("m", F.lit(floor)))).alias("align_cost"))
 
 
-def marked(c: Column) -> Column:
-    return F.concat(F.array(F.lit("<s>")), tokens(F.lower(c)), F.array(F.lit("</s>")))
-
-
-def bigrams(df: DataFrame, col: str) -> DataFrame:
-    """h, w, c: bigram counts with sentence marks."""
-    t = df.select(marked(F.col(col)).alias("t"))
-    g = t.select(F.explode(F.expr("transform(sequence(1, size(t) - 1), i -> struct(t[i - 1] as h, t[i] as w))")).alias("g"))
-    return g.groupBy("g.h", "g.w").agg(F.count("*").alias("c"))
-
-
-def kneser_ney_bigram(counts: DataFrame, discount: float = 0.75) -> DataFrame:
-    """h, w, p: interpolated probabilities of the bigrams seen."""
-    by_h = counts.groupBy("h").agg(F.sum("c").alias("ch"), F.count("*").alias("follow"))
-    by_w = counts.groupBy("w").agg(F.count("*").alias("left"))
-    types = counts.agg(F.count("*").alias("types"))
-    t = counts.join(by_h, "h").join(by_w, "w").crossJoin(F.broadcast(types))  # one row
-    lower = F.col("left") / F.col("types")
-    return t.select("h", "w", ((F.col("c") - discount) / F.col("ch") + discount * F.col("follow") / F.col("ch") * lower).alias("p"))
-
-
-def cross_entropy(df: DataFrame, col: str, model: DataFrame, floor: float = 1e-7) -> DataFrame:
-    """pair_id, h: mean -log10 probability over the words and the end mark."""
-    t = df.select("pair_id", marked(F.col(col)).alias("t"))
-    g = t.select("pair_id", F.explode(F.expr("transform(sequence(1, size(t) - 1), i -> struct(t[i - 1] as h, t[i] as w))")).alias("g")).select("pair_id", "g.h", "g.w")
-    return g.join(model, ["h", "w"], "left").groupBy("pair_id").agg(F.avg(-F.log10(F.coalesce("p", F.lit(floor)))).alias("entropy"))
-
-
 def char_grams(df: DataFrame, text: str, n: int = 3) -> DataFrame:
     """``df`` exploded to ``g``: n-grams of the characters, a blank added at both ends; linear in the text's length."""
     cut = df.withColumn("__c", F.filter(F.split(F.concat(F.lit(" "), F.lower(F.col(text)), F.lit(" ")), ""), lambda c: c != ""))
@@ -89,10 +62,59 @@ def train_char_language(df: DataFrame, text: str, lang: str, n: int = 3) -> Data
 
 def detect_char_language(df: DataFrame, key: str, text: str, model: DataFrame, n: int = 3, kappa: float = 10.0) -> DataFrame:
     """key, lang_pred, reliability (0-100) from the margin of the best over the second language."""
-    s = char_grams(df.select(key, text), text, n).join(model, "g").groupBy(key, "lang").agg(F.sum("lp").alias("s"), F.count("*").alias("m"))
-    w = W.partitionBy(key).orderBy(F.desc(F.round("s", 9)), "lang")
-    best = s.withColumns({"rk": F.row_number().over(w), "second": F.lead("s").over(w)}).filter("rk = 1")
-    return best.select(key, F.col("lang").alias("lang_pred"), F.round(100 * (1 - F.exp(-(F.col("s") - F.coalesce("second", F.col("s"))) / F.col("m") * kappa)), 4).alias("reliability"))
+    best = _language_sums(char_grams(df.select(key, text), text, n), key, model)
+    margin = F.expr("r[0].s - coalesce(get(r, 1).s, r[0].s)")
+    return best.select(key, F.expr("r[0].lang").alias("lang_pred"), F.round(100 * (1 - F.exp(-margin / F.col("m") * kappa)), 4).alias("reliability"))
+
+
+def _language_sums(grams: DataFrame, key: str, model: DataFrame) -> DataFrame:
+    """key, m, r: known grams of a text, and its languages with their sums of log probabilities, the best first.
+
+    The model has a row a gram and a column a language, so a gram meets one row; the grams of a
+    text are summed in the task that cut it, and only sums are shuffled.
+    """
+    langs = sorted(x[0] for x in model.select("lang").distinct().collect())  # few
+    wide = few(written(model.groupBy("g").agg(*[F.max(F.when(F.col("lang") == x, F.col("lp"))).alias(f"lp{i}") for i, x in enumerate(langs)]), "grams"))
+    s = grams.join(wide, "g").groupBy(key).agg(F.count("*").alias("m"), *[F.sum(f"lp{i}").alias(f"s{i}") for i in range(len(langs))])
+    each = F.array(*[F.struct((-F.round(f"s{i}", 9)).alias("o"), F.lit(x).alias("lang"), F.col(f"s{i}").alias("s")) for i, x in enumerate(langs)])
+    return s.select(key, "m", F.sort_array(each).alias("r"))
+
+
+def byte_grams(df: DataFrame, text: str, longest: int = 4) -> DataFrame:
+    """``df`` exploded to ``g``: the byte n-grams of the lower-cased text, of 1 to ``longest`` bytes, in hexadecimal."""
+    cut = df.withColumn("__h", F.hex(F.encode(F.lower(F.col(text)), "UTF-8")))
+    runs = [f"transform(if(length(__h) >= {2 * k}, sequence(0, length(__h) div 2 - {k}), cast(array() as array<int>)), i -> substr(__h, 2 * i + 1, {2 * k}))" for k in range(1, longest + 1)]
+    return cut.withColumn("g", F.explode(F.expr(f"concat({', '.join(runs)})"))).drop("__h")
+
+
+def information_gain(df: DataFrame, text: str, lang: str, longest: int = 4) -> DataFrame:
+    """g, gain: how much knowing whether a text holds the gram tells about its language (in nats)."""
+    docs = df.select(F.monotonically_increasing_id().alias("__d"), F.col(lang).alias("lang"), F.col(text).alias("text")).filter("text is not null")
+    docs = written(docs, "docs")
+    sizes = docs.groupBy("lang").agg(F.count("*").alias("size"))
+    held = byte_grams(docs, "text", longest).select("__d", "lang", "g").distinct().groupBy("g", "lang").agg(F.count("*").alias("c"))
+    total = docs.count()
+    full = held.select("g").distinct().crossJoin(F.broadcast(sizes)).join(held, ["g", "lang"], "left").withColumn("c", F.coalesce("c", F.lit(0)))  # a row a language
+    both = full.withColumn("all", F.sum("c").over(W.partitionBy("g")))
+    part = lambda n, m: f"if({n} > 0, {n} / {total} * ln({n} * {total} / (({m}) * size)), 0.0)"
+    return both.groupBy("g").agg(F.sum(F.expr(f"{part('c', 'all')} + {part('(size - c)', f'({total} - all)')}")).alias("gain"))
+
+
+def train_byte_language(df: DataFrame, text: str, lang: str, longest: int = 4, top: int = 4000) -> DataFrame:
+    """lang, g, lp of the second detector: multinomial, over the ``top`` byte grams by information gain."""
+    kept = F.broadcast(information_gain(df, text, lang, longest).orderBy(F.desc(F.round("gain", 9)), "g").limit(top).select("g"))  # ``top`` rows
+    c = byte_grams(df.select(F.col(lang).alias("lang"), text).filter(F.col(text).isNotNull()), text, longest).join(kept, "g").groupBy("lang", "g").agg(F.count("*").alias("c"))
+    c = written(c, "byte_counts")
+    total = c.groupBy("lang").agg(F.sum("c").alias("total"))
+    grams = c.select("g").distinct()
+    full = grams.join(F.broadcast(total)).join(c, ["lang", "g"], "left")  # few languages
+    return full.select("lang", "g", F.log((F.coalesce("c", F.lit(0)) + 1) / (F.col("total") + grams.count())).alias("lp"))
+
+
+def detect_byte_language(df: DataFrame, key: str, text: str, model: DataFrame, longest: int = 4) -> DataFrame:
+    """key, lang_pred, probability: the normalised probability of the best language."""
+    best = _language_sums(byte_grams(df.select(key, text).filter(F.col(text).isNotNull()), text, longest), key, model)
+    return best.select(key, F.expr("r[0].lang").alias("lang_pred"), F.round(1 / F.expr("aggregate(r, 0D, (a, x) -> a + exp(x.s - r[0].s))"), 4).alias("probability"))
 
 
 def gate(pred: Column, value: Column, expected: Column) -> Column:

@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
@@ -14,8 +15,8 @@ def shared_path(spark: SparkSession, name: str) -> str:
     if base is None:
         base = "file://" + tempfile.mkdtemp(prefix="pairsieve-")
         spark.conf.set("spark.checkpoint.dir", base)
-    if base.startswith("/"):
-        base = "file://" + base
+    at = spark._jvm.org.apache.hadoop.fs.Path(base)  # without a scheme: of the default file system
+    base = at.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(at).toString()
     return f"{base.rstrip('/')}/table-{uuid.uuid4().hex}/{name}"
 
 
@@ -23,4 +24,24 @@ def written(df: DataFrame, name: str = "t") -> DataFrame:
     """``df`` written as parquet to the shared folder and read again with its schema."""
     path = shared_path(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._pairsieve_path = path
+    return out
+
+
+def dropped(*tables: DataFrame) -> None:
+    """Deletes tables of :func:`written` that nothing reads any more."""
+    for df in tables:
+        path = getattr(df, "_pairsieve_path", None)
+        if path:
+            at = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(at, True)
+
+
+#: Rows of a table that may be broadcast.
+FEW = 2_000_000
+
+
+def few(df: DataFrame, limit: int = FEW) -> DataFrame:
+    """Marks a written table for broadcast if it has at most ``limit`` rows; else the planner shuffles it."""
+    return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df

@@ -29,6 +29,15 @@ def render(c, spec: PairSpec):
     return F.translate(F.lower(c), LATIN + "0123456789" * bool(spec.native_digits), spec.letters + spec.native_digits)
 
 
+def ranked(ids: DataFrame, width: int = 65_536) -> DataFrame:
+    """doc_id, rk: place of each id among all, from 0.  Ids are numbered in slices, and slices by their counts, so no task sorts all ids."""
+    slices = ids.withColumn("slice", F.floor(F.col("doc_id") / width))
+    counts = slices.groupBy("slice").agg(F.count("*").alias("n"))
+    before = counts.select("slice", (F.sum("n").over(W.orderBy("slice")) - F.col("n")).alias("before"))  # a row a slice
+    inside = F.row_number().over(W.partitionBy("slice").orderBy("doc_id")) - 1
+    return slices.withColumn("inside", inside).join(before, "slice").select("doc_id", (F.col("before") + F.col("inside")).cast("long").alias("rk"))
+
+
 def bitext(spark: SparkSession, sf_dir: str, pair: str, variant: str = "") -> DataFrame:
     """pair_id, corpus, lang_pair, kind, src, tgt, tgt_true, is_parallel of pair A or B."""
     spec = PAIRS[pair]
@@ -40,12 +49,16 @@ def bitext(spark: SparkSession, sf_dir: str, pair: str, variant: str = "") -> Da
     numbered = (F.col("sent_no") % 2 == 0) | (F.col("kind") == 6)
     en = en.withColumn("src", F.when(numbered, F.concat(F.lit("No "), (F.col("doc_id") + 11).cast("string"), F.lit(" "), F.col("line"))).otherwise(F.col("line")))
     en = en.withColumn("tgt_true", render(F.col("src"), spec))
-    # document-level facts: a row a document
-    first = en.filter("sent_no = 0").select("doc_id", F.col("tgt_true").alias("head"))
-    order = W.orderBy("doc_id")
-    nxt = first.select("doc_id", F.coalesce(F.lead("head").over(order), F.first("head").over(order)).alias("next_head"))
-    other = sent.filter("lang <> 'en' and sent_no = 0").select(F.col("line").alias("other"), (F.row_number().over(order) - 1).cast("long").alias("rk"))
-    n = other.agg(F.count("*").alias("n_other"))
+    # document-level facts: ids are ranked without texts, which are joined to the ranks
+    docs = table(spark, sf_dir, "documents").filter("text is not null")
+    heads = en.filter("sent_no = 0").select("doc_id", F.col("tgt_true").alias("head"))
+    ranks = ranked(docs.filter("lang = 'en'").select("doc_id"))
+    total = ranks.agg(F.count("*").alias("total"))
+    after = ranks.join(F.broadcast(total)).select("doc_id", ((F.col("rk") + 1) % F.col("total")).alias("next"))  # one row
+    nxt = after.join(ranks.join(heads, "doc_id").select(F.col("rk").alias("next"), F.col("head").alias("next_head")), "next").select("doc_id", "next_head")
+    foreign = ranked(docs.filter("lang <> 'en'").select("doc_id"))
+    other = foreign.join(sent.filter("lang <> 'en' and sent_no = 0").select("doc_id", F.col("line").alias("other")), "doc_id").select("rk", "other")
+    n = foreign.agg(F.count("*").alias("n_other"))
     en = en.join(nxt, "doc_id").crossJoin(F.broadcast(n)).withColumn("rk", F.col("doc_id") % F.col("n_other")).join(other, "rk", "left")
     en = en.withColumn("next_line", F.lead("tgt_true").over(W.partitionBy("doc_id").orderBy("sent_no")))
     words = F.split("tgt_true", " ")
