@@ -190,11 +190,13 @@ class LatentSpace:
         self.unit = folded / np.maximum(norm, 1e-9)[:, None]
         whole = np.array([np.linalg.norm(np.unique(c, return_counts=True)[1] * idf[np.unique(c)]) for c in self.codes])
         self.inside = norm**2 >= 0.25 * whole**2
+        self.own = [np.unique(c) for c in self.codes]
+        self.least = [-(-int(1000 * lcs_share) * len(c) // 1000) for c in self.codes]
         # postings of the rare words, by length class of the passages
-        self.need = np.array([min(least, -(-int(1000 * lcs_share) * len(c) // 1000)) for c in self.codes], np.int64)
+        self.need = np.array([min(least, x) for x in self.least], np.int64)
         by: dict[int, list[tuple[int, int]]] = {}
         for k, c in enumerate(self.codes):
-            rare = c[np.lexsort((c, -idf[c]))][: len(c) - -(-int(1000 * lcs_share) * len(c) // 1000) + int(self.need[k])]
+            rare = c[np.lexsort((c, -idf[c]))][: len(c) - self.least[k] + int(self.need[k])]
             by.setdefault(max(5, (len(c) - 1).bit_length()), []).extend((int(t), k) for t in np.unique(rare))
         self.classes = []
         for size, pairs in sorted(by.items()):
@@ -230,6 +232,13 @@ class LatentSpace:
                 out.append((d, int(k), lo, min(lo + 2 * width, int(first[d + 1]))))
         return out
 
+    def enough(self, k: int, codes: np.ndarray) -> bool:
+        """Whether some stretch of ``codes`` that step 4 looks at has as many of the passage's words as a match needs."""
+        own, n = self.own[k], len(self.codes[k])
+        upto = np.append(0, np.cumsum(own[np.minimum(np.searchsorted(own, codes), len(own) - 1)] == codes))
+        width = stretch(n)
+        return int((upto[width:] - upto[:-width]).max() if len(codes) > width else upto[-1]) >= self.least[k]
+
     def cosine(self, k: int, codes: np.ndarray) -> float:
         """Greatest cosine of the passage with a window of its length among ``codes``."""
         n = len(self.codes[k])
@@ -280,10 +289,13 @@ def _search(it: Iterator[pa.RecordBatch], space: LatentSpace, cosine: float, lcs
             mine = best.setdefault(d, {})
             if mine.get(c, (0.0,))[0] >= 1.0:
                 continue
+            part = slice(max(int(w.first[d]), lo - len(want)), min(int(w.first[d + 1]), hi + len(want)))
+            if not space.enough(c, known[part]):
+                continue
             cos = space.cosine(c, known[lo:hi])
             if cos < cosine:
                 continue
-            near = h[max(int(w.first[d]), lo - len(want)) : min(int(w.first[d + 1]), hi + len(want))].tolist()
+            near = h[part].tolist()
             share = tightest(want, near)
             if share >= lcs_share:
                 told = tightest(want[-answer_words:], near)
@@ -300,10 +312,15 @@ def _search(it: Iterator[pa.RecordBatch], space: LatentSpace, cosine: float, lcs
         yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in out], f.type) for j, f in enumerate(HITS)], schema=HITS)
 
 
+def stretch(n: int) -> int:
+    """Words among which a passage of ``n`` is looked for."""
+    return max(n + 2, -(-4 * n // 3))
+
+
 def tightest(want: list[int], near: list[int]) -> float:
     """Greatest share of ``want`` that is a subsequence of a stretch of ``near`` a third longer at most."""
     n = len(want)
-    width = max(n + 2, -(-4 * n // 3))
+    width = stretch(n)
     step = max(1, width - n)
     most = 0
     for lo in range(0, max(1, len(near) - n + 1), step):
