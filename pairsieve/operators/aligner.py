@@ -91,65 +91,74 @@ def train_both(seed: DataFrame, sweeps: int = 3, rule: str = "grow_final", model
 
 
 def _joined(state: DataFrame, priors: Priors) -> DataFrame:
-    """Each pair with its own part of the lexical and fertility counts."""
-    words = state.select("pair_id", F.explode(F.array_distinct(F.concat(F.array(F.lit("")), "es"))).alias("e"))
-    cross = state.select("pair_id", F.explode(F.array_distinct(F.concat(F.array(F.lit("")), "es"))).alias("e"), F.array_distinct("fs").alias("fs")).select("pair_id", "e", F.explode("fs").alias("f"))
+    """Each pair with its own part of the counts, as flat arrays by place: lexical (li, lj, lc) and, a row a source place, totals and fertilities."""
+    cells = state.select("pair_id", F.posexplode(F.concat(F.array(F.lit("")), "es")).alias("i", "e"), "fs").select("pair_id", "i", "e", F.posexplode("fs").alias("j", "f"))
     # the empty word is in every pair: its rows are a table of their own, so that no task gets all pairs for it
     null = priors.lexical.filter("e = ''").select("f", "c")
-    named = cross.filter("e <> ''").join(priors.lexical, ["e", "f"])
-    alone = cross.filter("e = ''").join(few(null), "f").select("e", "f", "pair_id", "c")
-    lex = named.select("e", "f", "pair_id", "c").unionByName(alone).groupBy("pair_id").agg(F.collect_list(F.struct("e", "f", "c")).alias("lex"))
+    named = cells.filter("i > 0").join(priors.lexical, ["e", "f"]).select("pair_id", "i", "j", "c")
+    alone = cells.filter("i = 0").join(few(null), "f").select("pair_id", "i", "j", "c")
+    lex = named.unionByName(alone).groupBy("pair_id").agg(F.collect_list(F.struct("i", "j", "c")).alias("x"))
+    lex = lex.select("pair_id", F.col("x.i").alias("li"), F.col("x.j").alias("lj"), F.expr("transform(x, y -> cast(y.c as double))").alias("lc"))
     of = priors.lexical.groupBy("e").agg(F.sum("c").alias("total"))
-    fert = priors.fertility.groupBy("e").agg(F.map_from_entries(F.collect_list(F.struct("k", "c"))).alias("ks"))  # few classes a word
-    known = few(written(of.join(fert, "e", "left"), "facts"))  # a row a word: broadcast unless the vocabulary is very large
-    facts = words.join(known, "e", "left").groupBy("pair_id").agg(F.collect_list(F.struct("e", "total", "ks")).alias("facts"))
+    classes = [F.sum(F.when(F.col("k") == k, F.col("c")).otherwise(0)).alias(f"k{k}") for k in range(FERTILITIES + 1)]
+    known = few(written(of.join(priors.fertility.groupBy("e").agg(*classes), "e", "full"), "facts"))  # a row a word: broadcast unless the vocabulary is very large
+    places = state.select("pair_id", F.posexplode(F.concat(F.array(F.lit("")), "es")).alias("i", "e")).join(known, "e")
+    values = F.array(*[F.coalesce(F.col(c).cast("double"), F.lit(0.0)) for c in ("total", *[f"k{k}" for k in range(FERTILITIES + 1)])])
+    facts = places.groupBy("pair_id").agg(F.collect_list(F.struct("i", values.alias("v"))).alias("y"))
+    facts = facts.select("pair_id", F.col("y.i").alias("pi"), F.flatten("y.v").alias("pv"))
     return state.join(lex, "pair_id", "left").join(facts, "pair_id", "left")
 
 
 def _resample(jump: dict[int, int], vocabulary: int, use_jump: bool, use_fert: bool, alpha: float, seed: int, sweep: int, draw: bool):
     jumps = np.array([jump.get(d, 0) for d in range(-JUMPS, JUMPS + 1)], float) + 0.5
-    jumps /= jumps.sum()
-
-    def one(pair_id: int, es: list[str], fs: list[str], links: list[int], lex, facts) -> tuple[list[int], float]:
-        rng = np.random.default_rng([seed, abs(int(pair_id)), sweep])
-        names = ["", *es]
-        counts = {(x["e"], x["f"]): x["c"] for x in (lex if lex is not None else [])}
-        fact = {x["e"]: x for x in (facts if facts is not None else [])}
-        totals = np.array([(fact[e]["total"] or 0) if e in fact else 0 for e in names], float)
-        ks = np.full((len(names), FERTILITIES + 1), 0.5)
-        for i, e in enumerate(names):
-            for k, c in dict(fact[e]["ks"] or {}).items() if e in fact else ():
-                ks[i, int(k)] += c
-        ks[0] = 1.0  # NULL has no fertility
-        a, places = list(links), np.arange(len(names))
-        held = np.bincount(a, minlength=len(names))
-        best = 0.0
-        for j, f in enumerate(fs):
+    log_jumps = np.log(jumps / jumps.sum())
+    no_jump = -np.log(2 * JUMPS + 1)
+
+    def one(pair_id, n_e: int, n_f: int, links, li, lj, lc, pi, pv) -> tuple[np.ndarray, float]:
+        n = n_e + 1
+        lexical, own = np.zeros((n, n_f)), np.zeros((n, FERTILITIES + 2))
+        if li is not None:
+            lexical[li, lj] = lc
+        if pi is not None:
+            own[pi] = np.asarray(pv).reshape(-1, FERTILITIES + 2)
+        score = np.log(lexical + alpha) - np.log(own[:, :1] + alpha * vocabulary)
+        ks = np.log(own[:, 1:] + 0.5)
+        step = np.minimum(np.arange(FERTILITIES + 1) + 1, FERTILITIES)
+        grow = ks[:, step] - ks  # one link more, by how many there are
+        grow[0] = 0.0  # the empty word has no fertility
+        a, places = np.array(links, np.int64), np.arange(1, n)
+        held = np.bincount(a, minlength=n)
+        noise = np.random.default_rng([seed, abs(int(pair_id)), sweep]).gumbel(size=(n_f, n)) if draw else None
+        best, rows = 0.0, np.arange(n)
+        for j in range(n_f):
             held[a[j]] -= 1
-            w = (np.array([counts.get((e, f), 0) for e in names], float) + alpha) / (totals + alpha * vocabulary)
+            w = score[:, j].copy()
             if use_jump:
-                for other, sign in ((a[j - 1] if j else 0, 1), (a[j + 1] if j + 1 < len(a) else 0, -1)):
+                for other, sign in ((a[j - 1] if j else 0, 1), (a[j + 1] if j + 1 < n_f else 0, -1)):
                     if other:
-                        w[1:] *= jumps[np.clip(sign * (places[1:] - other), -JUMPS, JUMPS) + JUMPS]
-                        w[0] *= 1 / (2 * JUMPS + 1)
+                        w[1:] += log_jumps[np.minimum(np.maximum(sign * (places - other), -JUMPS), JUMPS) + JUMPS]
+                        w[0] += no_jump
             if use_fert:
-                now = np.minimum(held, FERTILITIES)
-                w *= ks[places, np.minimum(now + 1, FERTILITIES)] / ks[places, now]
-            best += float(np.log(w.max()))
-            a[j] = int(rng.choice(len(w), p=w / w.sum())) if draw else int(w.argmax())
+                w += grow[rows, np.minimum(held, FERTILITIES)]
+            best += float(w.max())
+            a[j] = (w + noise[j]).argmax() if draw else w.argmax()
             held[a[j]] += 1
         return a, best
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
-            new = [one(*row) for row in frame[["pair_id", "es", "fs", "links", "lex", "facts"]].itertuples(index=False)]
-            yield frame[["pair_id", "es", "fs"]].assign(links=[x[0] for x in new], score=[x[1] for x in new])
+            cols = [frame[c].tolist() for c in ("pair_id", "es", "fs", "links", "li", "lj", "lc", "pi", "pv")]
+            new = [one(i, len(es), len(fs), *rest) for i, es, fs, *rest in zip(*cols, strict=True)]
+            yield frame[["pair_id", "es", "fs"]].assign(links=[x[0].astype(np.int32) for x in new], score=[x[1] for x in new])
 
     return run
 
 
 def sweep(state: DataFrame, priors: Priors, model: str = "fertility", alpha: float = 0.01, seed: int = 1, number: int = 0, draw: bool = True) -> DataFrame:
-    """New links of all pairs against frozen counts; ``score``: sum of the best unnormalised log probabilities."""
+    """New links of all pairs against frozen counts; ``score``: sum of the best unnormalised log probabilities.
+
+    A draw takes the largest of the log weights plus Gumbel noise, which is a draw in proportion to the weights.
+    """
     jump = {r["d"]: r["c"] for r in priors.jump.collect()}  # at most 2 * JUMPS + 1 rows
     vocabulary = priors.lexical.select("f").distinct().count()
     return written(_joined(state, priors).mapInPandas(_resample(jump, max(1, vocabulary), *MODELS[model], alpha, seed, number, draw), STATE), "state")
@@ -159,7 +168,9 @@ def train(df: DataFrame, sweeps: int = 4, model: str = "fertility", reverse: boo
     """State and priors of the cleaned seed corpus; the last sweep takes the best links."""
     state = written(start(df, reverse=reverse), "state")
     for i in range(sweeps):
-        state = sweep(state, estimate_priors(state), model, number=i, draw=i + 1 < sweeps, **kw)
+        frozen = estimate_priors(state)
+        frozen = Priors(written(frozen.lexical, "lexical"), frozen.fertility, frozen.jump)
+        state = sweep(state, frozen, model, number=i, draw=i + 1 < sweeps, **kw)
     return state, estimate_priors(state)
 
 

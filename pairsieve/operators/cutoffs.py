@@ -137,9 +137,32 @@ def granularity(df: DataFrame, score: str) -> DataFrame:
     return df.agg(F.count("*").alias("n"), F.count_distinct(F.round(score, 6)).alias("distinct_scores"))
 
 
+def _scored(df: DataFrame, score: str, truth: str, by: tuple[str, ...]) -> DataFrame:
+    """pos, neg at each distinct score, and neg_below, pos_above, neg_above of the scores beyond it.
+
+    Scores are cut into 1,024 bins of their value by range; bins are summed by a window over bins, and scores
+    within a bin by a window over the bin, so no task gets all distinct scores.
+    """
+    at = df.groupBy(*by, score).agg(F.sum(truth).alias("pos"), F.sum(1 - F.col(truth)).alias("neg"))
+    ends = df.agg(F.min(score).alias("lo"), F.max(score).alias("hi")).first()
+    lo, width = float(ends["lo"] or 0.0), float((ends["hi"] or 0.0) - (ends["lo"] or 0.0)) or 1.0
+    at = at.withColumn("bin", F.least(F.floor((F.col(score) - lo) / width * 1024), F.lit(1023)))
+    bins = at.groupBy(*by, "bin").agg(F.sum("pos").alias("p"), F.sum("neg").alias("n"))
+    w = W.partitionBy(*by) if by else W.partitionBy(F.lit(1))  # at most 1,024 rows a group
+    sums = bins.select(*by, "bin", (F.sum("n").over(w.orderBy("bin")) - F.col("n")).alias("n_below"), (F.sum("p").over(w.orderBy(F.desc("bin"))) - F.col("p")).alias("p_above"), (F.sum("n").over(w.orderBy(F.desc("bin"))) - F.col("n")).alias("n_above"))
+    inside = W.partitionBy(*by, "bin")
+    up, down = inside.orderBy(score), inside.orderBy(F.desc(score))
+    each = at.join(F.broadcast(sums), [*by, "bin"])
+    return each.withColumns({"neg_below": F.col("n_below") + F.sum("neg").over(up) - F.col("neg"), "pos_above": F.col("p_above") + F.sum("pos").over(down), "neg_above": F.col("n_above") + F.sum("neg").over(down)})
+
+
 def auc(df: DataFrame, score: str, truth: str, *by: str) -> DataFrame:
     """Area under the curve by counts at each distinct score (ties count half); no global rank."""
-    at = df.groupBy(*by, score).agg(F.sum(truth).alias("pos"), F.sum(1 - F.col(truth)).alias("neg"))
-    w = W.partitionBy(*by) if by else W.partitionBy(F.lit(1))
-    below = F.sum("neg").over(w.orderBy(score)) - F.col("neg")
-    return at.withColumn("won", F.col("pos") * (below + F.col("neg") / 2)).groupBy(*by).agg(F.round(F.sum("won") / (F.sum("pos") * F.sum("neg")), 6).alias("auc"))
+    at = _scored(df, score, truth, by).withColumn("won", F.col("pos") * (F.col("neg_below") + F.col("neg") / 2))
+    return at.groupBy(*by).agg(F.round(F.sum("won") / (F.sum("pos") * F.sum("neg")), 6).alias("auc"))
+
+
+def average_precision(df: DataFrame, score: str, truth: str, *by: str) -> DataFrame:
+    """Mean, over the true rows, of the precision among the rows of their score or a higher one."""
+    at = _scored(df, score, truth, by).withColumn("part", F.col("pos") * F.col("pos_above") / (F.col("pos_above") + F.col("neg_above")))
+    return at.groupBy(*by).agg(F.round(F.sum("part") / F.sum("pos"), 6).alias("average_precision"))

@@ -15,10 +15,16 @@ def cut_tokens(c: Column, length: int = 10, lower: bool = True) -> Column:
     return F.transform(tokens(F.lower(c) if lower else c), lambda w: F.substring(w, 1, length))
 
 
-def cooccurrences(df: DataFrame, length: int = 10) -> DataFrame:
-    """k (pair and target place), e, f: each target word with each source word of its pair."""
-    t = df.select("pair_id", cut_tokens(F.col("src"), length).alias("es"), F.posexplode(cut_tokens(F.col("tgt"), length)).alias("j", "f"))
-    return t.select("pair_id", "j", "f", F.explode("es").alias("e"))
+def cooccurrences(df: DataFrame, length: int = 10, cut=cut_tokens) -> DataFrame:
+    """pair_id, j, f, i, e: each target word with each source word of its pair, and their places."""
+    t = df.select("pair_id", cut(F.col("src"), length).alias("es"), F.posexplode(cut(F.col("tgt"), length)).alias("j", "f"))
+    return t.select("pair_id", "j", "f", F.posexplode("es").alias("i", "e"))
+
+
+def best_links(pairs: DataFrame, t: DataFrame) -> DataFrame:
+    """pair_id, i, j: of each target word the source word that it is most likely of, the first of equals."""
+    at = pairs.join(t, ["e", "f"])
+    return at.groupBy("pair_id", "j").agg(F.min(F.struct((-F.round("t", 8)).alias("o"), "i")).alias("b")).select("pair_id", F.col("b.i").alias("i"), "j")
 
 
 def em_round(pairs: DataFrame, t: DataFrame | None) -> DataFrame:
@@ -31,7 +37,7 @@ def em_round(pairs: DataFrame, t: DataFrame | None) -> DataFrame:
 
 
 def ibm1(df: DataFrame, rounds: int = 3, length: int = 10) -> DataFrame:
-    pairs, t = cooccurrences(df, length), None
+    pairs, t = written(cooccurrences(df, length).select("pair_id", "j", "f", "e"), "pairs"), None
     for _ in range(rounds):
         t = em_round(pairs, t)
     return t

@@ -17,6 +17,7 @@ from dataclasses import dataclass
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from pairsieve.functions.native import words
@@ -209,7 +210,7 @@ def fixed_order(sentences: DataFrame, n: int = 2, discount: float | None = None)
     return estimate([written(gram_counts(sentences, k), "counts") for k in range(1, n + 1)], discount)
 
 
-def grow(sentences: DataFrame, max_order: int = 20, price: float = 2.0, least: int = 2) -> list[DataFrame]:
+def grow(sentences: DataFrame, max_order: int = 20, price: float = 2.0, least: int = 2, discount: float = 0.75) -> list[DataFrame]:
     """Counts of the n-grams worth their place: from pairs on, the continuations of a context are
     taken together if they shorten the code of the training text by more than ``price`` nats each.
     Only contexts taken before (and seen ``least`` times) are continued, so later rounds get small."""
@@ -221,17 +222,15 @@ def grow(sentences: DataFrame, max_order: int = 20, price: float = 2.0, least: i
     for n in range(2, max_order + 1):
         begins = taken.select("g", "c") if n > 2 else taken.select("g", "c").unionByName(sentences.agg(F.lit(BEGIN).alias("g"), F.count("*").alias("c")))
         open_ = begins.filter(F.col("c") >= least).select(F.col("g").alias("ctx"))
-        cand = gram_counts(sentences, n).join(open_, "ctx", "left_semi").join(prob.select(F.col("g").alias("suf"), F.col("p").alias("q")), "suf")
-        cand = written(cand, "candidates")
-        sums = cand.groupBy("ctx").agg(F.sum("c").alias("total"), F.count("*").alias("follow"))
-        d = _discount(cand, None)
-        new = cand.join(sums, "ctx").withColumn("p", (F.col("c") - d) / F.col("total") + d * F.col("follow") / F.col("total") * F.col("q"))
-        new = written(new, "new")
-        worth = new.groupBy("ctx").agg((F.sum(F.col("c") * F.log(F.col("p") / F.col("q"))) - price * F.count("*")).alias("gain")).filter("gain > 0").select("ctx")
-        kept = written(new.join(worth, "ctx", "left_semi"), "kept")
+        cand = gram_counts(sentences, n).join(few(open_), "ctx", "left_semi").join(prob.select(F.col("g").alias("suf"), F.col("p").alias("q")), "suf")
+        w = W.partitionBy("ctx")
+        new = cand.withColumns({"total": F.sum("c").over(w), "follow": F.count("*").over(w)})
+        new = new.withColumn("p", (F.col("c") - discount) / F.col("total") + discount * F.col("follow") / F.col("total") * F.col("q"))
+        gain = F.sum(F.col("c") * F.log(F.col("p") / F.col("q"))).over(w) - price * F.col("follow")
+        kept = written(new.withColumn("gain", gain).filter("gain > 0").select("g", "ctx", "w", "suf", "c", "p"), "kept")
         if kept.isEmpty():
             break
-        taken = kept.select("g", "ctx", "w", "suf", "c")
+        taken = kept.drop("p")
         orders.append(taken)
         prob = kept.select("g", "p")
     return orders
@@ -241,17 +240,16 @@ def prune(orders: list[DataFrame], eps: float = 0.002, discount: float | None =
     """Without the n-grams whose loss lengthens the code of the training text by less than ``eps`` nats;
     from the longest on, and none that a longer one still needs.  What is taken away counts for the shorter ones again."""
     out = list(orders)
+    model = estimate(orders, discount)
     for n in range(len(orders), 1, -1):
-        model = estimate(out[:n], discount)
         p = model.grams.filter(F.col("n") == n).select("g", "p")
         q = model.grams.filter(F.col("n") == n - 1).select(F.col("g").alias("suf"), F.col("p").alias("q"))
         t = out[n - 1].join(p, "g").join(q, "suf").join(model.contexts, "ctx")
-        cost = F.col("c") * (F.log("p") - F.log(F.col("gamma") * F.col("q")))
-        keep = t.filter(cost >= eps).select("g", "ctx", "w", "suf", "c")
+        keep = F.col("c") * (F.log("p") - F.log(F.col("gamma") * F.col("q"))) >= eps
         if n < len(out):
-            needed = out[n].select(F.col("ctx").alias("g")).unionByName(out[n].select(F.col("suf").alias("g"))).distinct()
-            keep = keep.unionByName(t.filter(cost < eps).join(needed, "g", "left_semi").select("g", "ctx", "w", "suf", "c"))
-        out[n - 1] = written(keep, f"pruned{n}")
+            needed = out[n].select(F.explode(F.array("ctx", "suf")).alias("g")).distinct().withColumn("needed", F.lit(True))
+            t, keep = t.join(needed, "g", "left"), keep | F.col("needed").isNotNull()
+        out[n - 1] = written(t.filter(keep).select("g", "ctx", "w", "suf", "c"), f"pruned{n}")
     while len(out) > 1 and out[-1].isEmpty():
         out.pop()
     return out

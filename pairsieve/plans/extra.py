@@ -17,8 +17,9 @@ from pairsieve.streaming import windows
 
 @query("aligner_cost_A")
 def _aligner(s: SparkSession, d: str) -> DataFrame:
-    _, priors = A.train(clean(s, d))
-    return A.link_cost(A.apply_priors(bitext(s, d, "A").filter("corpus = 'crawl'"), priors)).withColumn("align_cost", F.round("align_cost", 6))
+    """Priors from the symmetrised links of the cleaned seed; one sweep in each direction over the crawled pairs."""
+    forward, backward = A.train_both(clean(s, d).select("pair_id", "src", "tgt"))
+    return A.both_directions(bitext(s, d, "A").filter("corpus = 'crawl'"), forward, backward).withColumn("align_cost", F.round("align_cost", 6))
 
 
 @query("alignment_error_A")
@@ -30,7 +31,7 @@ def _error(s: SparkSession, d: str) -> DataFrame:
     for model in A.MODELS:
         (fw, _), (bw, _) = A.train(seed, 3, model), A.train(seed, 3, model, reverse=True)
         f, b = A.links_of(fw), A.links_of(bw, reverse=True)
-        for rule, links in (("forward", f), ("intersection", A.symmetrise(f, b)), ("union", A.symmetrise(f, b, "union"))):
+        for rule, links in (("forward", f), ("intersection", A.symmetrise(f, b)), ("union", A.symmetrise(f, b, "union")), ("grow", A.symmetrise(f, b, "grow")), ("grow_final", A.symmetrise(f, b, "grow_final"))):
             row = A.alignment_error(links, gold).withColumns({"model": F.lit(model), "rule": F.lit(rule)})
             out = row if out is None else out.unionByName(row)
     return out

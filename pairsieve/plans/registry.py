@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pairsieve.functions.native import product_score
-from pairsieve.plans import basic, extra, learned, methods, models, relational  # noqa: F401
+from pairsieve.plans import basic, extra, learned, methods, models, published, relational, surface  # noqa: F401
 
 
 def queries():

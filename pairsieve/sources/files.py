@@ -33,3 +33,18 @@ def write_partitioned(df: DataFrame, path: str) -> None:
 
 def write_scores(df: DataFrame, path: str, score: str = "score") -> None:
     df.select("pair_id", score).write.parquet(path)
+
+
+def write_aligned(df: DataFrame, path: str) -> None:
+    """src.txt and tgt.txt under ``path``, line n of one with line n of the other, in the order of pair_id.
+
+    One sort ranges over the cluster and each side is one file of its own name, as line numbers ask for.
+    """
+    spark = df.sparkSession
+    for side in ("src", "tgt"):
+        df.orderBy("pair_id").select(side).coalesce(1).write.text(f"{path}/_{side}")
+        hadoop = spark._jvm.org.apache.hadoop.fs
+        at = hadoop.Path(f"{path}/_{side}")
+        store = at.getFileSystem(spark._jsc.hadoopConfiguration())
+        part = next(f.getPath() for f in store.listStatus(at) if f.getPath().getName().startswith("part-"))
+        store.rename(part, hadoop.Path(f"{path}/{side}.txt"))
