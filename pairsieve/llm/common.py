@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -118,8 +122,23 @@ def batches(it: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.Record
             yield batch.slice(at, rows)
 
 
+def give_back() -> None:
+    """Returns the free memory of this Python worker, which outlives its task, to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # a C library without it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def _tidy(it: Iterator[pa.RecordBatch], fn: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Iterator[pa.RecordBatch]:
+    try:
+        yield from fn(it)
+    finally:
+        give_back()
+
+
 def map_arrow(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
-    return df.mapInArrow(fn, schema)
+    return df.mapInArrow(partial(_tidy, fn=fn), schema)
 
 
 def record_batch(schema: pa.Schema, *cols) -> pa.RecordBatch:
