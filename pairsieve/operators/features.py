@@ -29,7 +29,7 @@ def second_language_feature(df: DataFrame, side: str, expected: str, model: Data
     return seen.select("pair_id", L.gate(F.col("lang_pred"), F.col("probability"), F.lit(expected)).alias(f"lid2_{side}"))
 
 
-def extract_features(df: DataFrame, seed: DataFrame, spec: PairSpec, other_languages: DataFrame | None = None, aligner: str = "sampled", sweeps: int = 3, merges: int = 37_000, max_order: int = 20, eps: float = 0.002) -> DataFrame:
+def extract_features(df: DataFrame, seed: DataFrame, spec: PairSpec, other_languages: DataFrame | None = None, aligner: str = "sampled", sweeps: int = 2, merges: int = 37_000, max_order: int = 20, eps: float = 0.002) -> DataFrame:
     """``df`` with all fifteen features.  ``seed``: the cleaned parallel text that all models learn from.
 
     ``aligner`` sampled: links of both directions, priors from the symmetrised links, one sweep

@@ -86,19 +86,20 @@ def _language_sums(grams: DataFrame, key: str, model: DataFrame) -> DataFrame:
     return s.select(key, "m", F.sort_array(each).alias("r"))
 
 
-def byte_grams(df: DataFrame, text: str, longest: int = 4) -> DataFrame:
-    """``df`` exploded to ``g``: the byte n-grams of the lower-cased text, of 1 to ``longest`` bytes, in hexadecimal."""
-    cut = df.withColumn("__h", F.hex(F.encode(F.lower(F.col(text)), "UTF-8")))
-    runs = [f"transform(if(length(__h) >= {2 * k}, sequence(0, length(__h) div 2 - {k}), cast(array() as array<int>)), i -> substr(__h, 2 * i + 1, {2 * k}))" for k in range(1, longest + 1)]
-    return cut.withColumn("g", F.explode(F.expr(f"concat({', '.join(runs)})"))).drop("__h")
+def byte_grams(df: DataFrame, text: str, longest: int = 4, once: bool = False) -> DataFrame:
+    """``df`` exploded to ``g``: the byte n-grams of the lower-cased text, of 1 to ``longest`` bytes, in hexadecimal (``once``: each different one); linear in the text's length."""
+    cut = df.withColumn("__b", F.regexp_extract_all(F.hex(F.encode(F.lower(F.col(text)), "UTF-8")), F.lit(".."), F.lit(0)))
+    gram = lambda k: f"concat({', '.join(f'get(__b, i + {x})' for x in range(k))})"
+    runs = [f"transform(if(size(__b) >= {k}, sequence(0, size(__b) - {k}), cast(array() as array<int>)), i -> {gram(k)})" for k in range(1, longest + 1)]
+    all_ = F.expr(f"concat({', '.join(runs)})")
+    return cut.withColumn("g", F.explode(F.array_distinct(all_) if once else all_)).drop("__b")
 
 
 def information_gain(df: DataFrame, text: str, lang: str, longest: int = 4) -> DataFrame:
     """g, gain: how much knowing whether a text holds the gram tells about its language (in nats)."""
-    docs = df.select(F.monotonically_increasing_id().alias("__d"), F.col(lang).alias("lang"), F.col(text).alias("text")).filter("text is not null")
-    docs = written(docs, "docs")
+    docs = df.select(F.col(lang).alias("lang"), F.col(text).alias("text")).filter("text is not null")
     sizes = docs.groupBy("lang").agg(F.count("*").alias("size"))
-    held = byte_grams(docs, "text", longest).select("__d", "lang", "g").distinct().groupBy("g", "lang").agg(F.count("*").alias("c"))
+    held = written(byte_grams(docs, "text", longest, once=True).groupBy("g", "lang").agg(F.count("*").alias("c")), "held")
     total = docs.count()
     full = held.select("g").distinct().crossJoin(F.broadcast(sizes)).join(held, ["g", "lang"], "left").withColumn("c", F.coalesce("c", F.lit(0)))  # a row a language
     both = full.withColumn("all", F.sum("c").over(W.partitionBy("g")))

@@ -111,7 +111,6 @@ def _second(s: SparkSession, d: str) -> DataFrame:
     return docs.join(seen, "doc_id").select("doc_id", "lang_pred", L.gate(F.col("lang_pred"), F.col("probability"), F.col("lang")).alias("lid2"))
 
 
-_hex = "hex(encode(lower(text)))"
-query("byte_gram_counts", f"select g, count(*) as c from (select unnest(list_concat(list_transform(generate_series(0, length(h) // 2 - 1), lambda i: h[2 * i + 1:2 * i + 2]), list_transform(generate_series(0, length(h) // 2 - 2), lambda i: h[2 * i + 1:2 * i + 4]))) as g from (select {_hex} as h from documents where text is not null)) group by g")(
+query("byte_gram_counts", "with b as (select regexp_extract_all(hex(encode(lower(text))), '..') as b from documents where text is not null), g as (select unnest(list_concat(b, list_transform(generate_series(1, len(b) - 1), lambda i: b[i] || b[i + 1]))) as g from b) select g, count(*) as c from g group by g")(
     lambda s, d: L.byte_grams(table(s, d, "documents").select("text").filter("text is not null"), "text", 2).groupBy("g").agg(F.count("*").alias("c"))
 )

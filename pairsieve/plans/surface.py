@@ -1,7 +1,5 @@
 """Queries of the user surface: SQL functions, table functions, aggregates, a data source, ML wrappers, join strategies, streams."""
 
-from __future__ import annotations
-
 from collections.abc import Iterator
 
 import pandas as pd
@@ -14,7 +12,6 @@ from pyspark.sql.streaming.stateful_processor import StatefulProcessor, Stateful
 
 from pairsieve.functions import native as N
 from pairsieve.functions.surface import PairFeatures, register
-from pairsieve.operators.bleu import bleu
 from pairsieve.operators.storage import shared_path, written
 from pairsieve.plans import duck as D
 from pairsieve.plans.basic import features, query
@@ -43,9 +40,14 @@ def _udtf(s: SparkSession, d: str) -> DataFrame:
 @query("bleu_udaf")
 def _udaf(s: SparkSession, d: str) -> DataFrame:
     """kind, length_ratio: an aggregate over pandas series against the native one."""
-    ratio = F.pandas_udf(lambda a, b: float(a.sum() / max(1.0, b.sum())), "double", F.PandasUDFType.GROUPED_AGG)
+
+    @F.pandas_udf("double")
+    def ratio(a: pd.Series, b: pd.Series) -> float:
+        return float(a.sum() / max(1.0, b.sum()))
+
     t = features(s, d).filter("corpus = 'crawl'").select("kind", N.n_tokens(F.col("tgt")).cast("double").alias("h"), N.n_tokens(F.col("tgt_true")).cast("double").alias("r"))
-    return t.groupBy("kind").agg(F.round(ratio("h", "r"), 6).alias("length_ratio"), F.round(F.sum("h") / F.sum("r"), 6).alias("native"))
+    native = t.groupBy("kind").agg(F.round(F.sum("h") / F.sum("r"), 6).alias("native"))
+    return t.groupBy("kind").agg(ratio("h", "r").alias("length_ratio")).withColumn("length_ratio", F.round("length_ratio", 6)).join(native, "kind")
 
 
 @query("source_bitext", f"with {D.sentences()}, {D.bitext('A')} select row_number() over (order by pair_id) - 1 as line, src, tgt from bitext where corpus = 'seed' and kind = 8 and src not like '%' || chr(13) || '%' and length(src) > 0 and length(tgt) > 0")
@@ -98,7 +100,7 @@ query("range_frame_events", "select event_id, count(*) over (partition by user_i
     lambda s, d: table(s, d, "events").withColumn("us", F.unix_micros(F.col("ts").cast("timestamp"))).selectExpr("event_id", "count(*) over (partition by user_id order by us range between 3600000000 preceding and current row) as recent")
 )
 query("pivot_kinds", f"{_feat} select corpus, count(*) filter (where kind = 0) as k0, count(*) filter (where kind = 3) as k3, count(*) filter (where kind = 8) as k8 from feat group by corpus")(
-    lambda s, d: features(s, d).groupBy("corpus").pivot("kind", [0, 3, 8]).agg(F.count("*")).select("corpus", *[F.coalesce(F.col(str(k)), F.lit(0)).alias(f"k{k}") for k in (0, 3, 8)])
+    lambda s, d: features(s, d).groupBy("corpus").pivot("kind", [0, 3, 8]).agg(F.count("pair_id")).select("corpus", *[F.coalesce(F.col(str(k)), F.lit(0)).alias(f"k{k}") for k in (0, 3, 8)])
 )
 query("bitext_lines_positional", f"with {D.sentences()} select a.doc_id, a.sent_no, a.line as one, b.line as other from sent a join sent b on a.doc_id + 1 = b.doc_id and a.sent_no = b.sent_no where a.lang = 'en'")(
     lambda s, d: _positional(s, d)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from pairsieve.operators.storage import shared_path
 
@@ -42,7 +43,7 @@ def run_updates(stream: DataFrame, name: str, key: list[str]) -> DataFrame:
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     stream.writeStream.outputMode("update").foreachBatch(put).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
-    rows = spark.read.schema(stream.schema.add("batch", "long")).option("basePath", out).parquet(out)
+    rows = spark.read.schema(StructType([*stream.schema.fields, StructField("batch", LongType())])).option("basePath", out).parquet(out)
     rest = [c for c in stream.columns if c not in key]
     return rows.groupBy(*key).agg(F.max_by(F.struct(*rest), "batch").alias("v")).select(*key, "v.*")
 
