@@ -1,4 +1,4 @@
-"""Tokens, lexical translation by EM, n-gram counts, Kneser-Ney bigrams, character language identification."""
+"""Tokens, lexical translation by EM, language identification by character and byte grams."""
 
 from __future__ import annotations
 
