@@ -245,7 +245,9 @@ def prune(orders: list[DataFrame], eps: float = 0.002, discount: float | None =
         p = model.grams.filter(F.col("n") == n).select("g", "p")
         q = model.grams.filter(F.col("n") == n - 1).select(F.col("g").alias("suf"), F.col("p").alias("q"))
         t = out[n - 1].join(p, "g").join(q, "suf").join(model.contexts, "ctx")
-        keep = F.col("c") * (F.log("p") - F.log(F.col("gamma") * F.col("q"))) >= eps
+        # what an n-gram taken away leaves goes to the weight of its context
+        without = (F.col("gamma") + F.col("p") - F.col("gamma") * F.col("q")) * F.col("q")
+        keep = F.col("c") * (F.log("p") - F.log(without)) >= eps
         if n < len(out):
             needed = out[n].select(F.explode(F.array("ctx", "suf")).alias("g")).distinct().withColumn("needed", F.lit(True))
             t, keep = t.join(needed, "g", "left"), keep | F.col("needed").isNotNull()

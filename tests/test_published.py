@@ -62,7 +62,7 @@ def test_variable_order_models_sum_to_one(spark):
         model = G.estimate(orders)
         for context in ([G.BEGIN], [G.BEGIN, "a"], [G.BEGIN, "a", "b"], ["d", "d"], ["b", "c"]):
             tests = spark.createDataFrame([(k, [*context, w], 1) for k, w in enumerate(vocabulary)], "pair_id long, t array<string>, n_words int")
-            last = G.token_scores(tests, "pair_id", model).filter(F.col("i") == len(context) - 1).collect()
+            last = G.token_scores(tests, "pair_id", model).filter(F.col("i") == len(context)).collect()
             assert abs(sum(math.exp(r["logp"]) for r in last) - 1) < 1e-9
 
 
