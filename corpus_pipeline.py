@@ -55,5 +55,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     return docs
 
 
-#: Stages learn, search and tokenise outside SQL; tests/llm checks them by brute force.
+#: Stages learn, search and tokenise outside SQL; tests/llm/test_pipeline.py holds each against what it must keep.
 ORACLE_SQL = None
