@@ -8,11 +8,14 @@ import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from contextvars import ContextVar
 from functools import partial
 
 import numpy as np
 import pyarrow as pa
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 #: Rows that may be broadcast as a set of ids (16 MB of longs).
@@ -59,6 +62,10 @@ def _is_set(spark: SparkSession, key: str) -> bool:
         return False
 
 
+#: Tables written since the innermost :func:`settle` began.
+_HELD: ContextVar[list[DataFrame] | None] = ContextVar("held", default=None)
+
+
 def materialise(df: DataFrame, name: str = "t", partition_by: str | None = None) -> DataFrame:
     """Writes ``df`` to the shared folder and reads it again: cuts lineage and survives lost executors."""
     spark = df.sparkSession
@@ -67,6 +74,8 @@ def materialise(df: DataFrame, name: str = "t", partition_by: str | None = None)
     (df.write.partitionBy(partition_by) if partition_by else df.write).parquet(path)
     out = spark.read.schema(schema).parquet(path)
     out._pairsieve_path = path
+    if (held := _HELD.get()) is not None:
+        held.append(out)
     return out
 
 
@@ -80,6 +89,21 @@ def discard(*tables: DataFrame) -> None:
             p.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def settle(make: Callable[[], DataFrame], name: str = "t") -> DataFrame:
+    """What ``make`` returns, materialised; the tables that it materialised on the way are deleted."""
+    outer = _HELD.set([])
+    out = None
+    try:
+        out = materialise(make(), name)
+    finally:
+        written = _HELD.get()
+        _HELD.reset(outer)
+        discard(*[t for t in written if t is not out])
+    if (held := _HELD.get()) is not None:
+        held.append(out)
+    return out
+
+
 def small(df: DataFrame, limit: int = BROADCAST_IDS) -> DataFrame:
     """Marks ``df`` for broadcast if it has at most ``limit`` rows; else the planner shuffles it."""
     return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
@@ -96,7 +120,21 @@ ROW = "__row"
 
 
 def with_rows(docs: DataFrame) -> DataFrame:
-    """``docs``, materialised, with a key of each row."""
+    """``docs`` with a key of each row, which is the same however often and by whatever tasks it is read.
+
+    Rows of Parquet files are told by file and place in it, so such input is not written again; other input is.
+    """
+    # a filter or an explosion may repeat or move rows of a file, so only whole files will do
+    if docs._jdf.queryExecution().analyzed().nodeName() == "LogicalRelation":
+        try:
+            meta = docs.metadataColumn("_metadata")
+            placed = docs.withColumns({"__file": meta["file_path"], ROW: meta["row_index"]})
+        except AnalysisException:  # files of a kind without places of rows
+            placed = None
+        if placed is not None:
+            files = placed.select("__file").distinct().withColumn("__number", F.row_number().over(W.orderBy("__file")))  # a row a file, of which Spark itself keeps a list
+            place = F.shiftleft(F.col("__number").cast("long"), 40) + F.col(ROW)
+            return placed.join(small(materialise(files, "files")), "__file").select(*[docs[c] for c in docs.columns], place.alias(ROW))
     return materialise(docs.withColumn(ROW, F.monotonically_increasing_id()), "rows")
 
 
@@ -105,9 +143,12 @@ def by_row(rows: DataFrame) -> DataFrame:
     return rows.drop("doc_id").withColumnRenamed(ROW, "doc_id")
 
 
-def drop_rows(rows: DataFrame, gone: DataFrame) -> DataFrame:
-    """``rows`` of :func:`with_rows` without those whose key is the doc_id of ``gone``, and without the keys."""
-    return drop_ids(rows, materialise(gone.select(F.col("doc_id").alias(ROW)), "gone"), ROW).drop(ROW)
+def drop_rows(rows: DataFrame, gone: Callable[[], DataFrame]) -> DataFrame:
+    """``rows`` of :func:`with_rows` without those whose key is a doc_id that ``gone`` returns, and without the keys.
+
+    Only the keys stay on disk, not the tables by which ``gone`` finds them.
+    """
+    return drop_ids(rows, settle(lambda: gone().select(F.col("doc_id").alias(ROW)), "gone"), ROW).drop(ROW)
 
 
 def text_of(docs: DataFrame, *cols: str) -> DataFrame:

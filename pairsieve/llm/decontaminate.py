@@ -371,4 +371,4 @@ def contamination(docs: DataFrame, benchmark: DataFrame, every: bool = True, dim
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **kw) -> DataFrame:
     """``docs`` without the rows that hold a passage of ``benchmark``; all columns."""
     rows = with_rows(docs)
-    return drop_rows(rows, contamination(by_row(rows), benchmark, every=False, **kw))
+    return drop_rows(rows, lambda: contamination(by_row(rows), benchmark, every=False, **kw))

@@ -210,4 +210,4 @@ def judge(docs: DataFrame, min_group: int = 20, spread: int = 3, min_words: int
 def keep_good(docs: DataFrame, **kw) -> DataFrame:
     """``docs`` without the rows that :func:`judge` rejects; all their columns."""
     rows = with_rows(docs)
-    return drop_rows(rows, judge(by_row(rows), **kw).filter(~F.col("kept")))
+    return drop_rows(rows, lambda: judge(by_row(rows), **kw).filter(~F.col("kept")))
