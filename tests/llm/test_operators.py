@@ -79,6 +79,25 @@ def test_jaccard(spark, docs, none):
     assert jaccard.jaccard_components(none).count() == 0
 
 
+def test_jaccard_pairs_at_the_threshold(spark):
+    """Pairs that differ early in the order of shingles, so that they share much of their leading parts but little of the early ones."""
+    r, data, linked = random.Random(4), [], set()
+    for i in range(400):
+        a = [f"w{i}x{k}" for k in range(104)]
+        b = list(a)
+        for k in r.sample(range(104), r.randint(2, 3)):
+            b[k] += "y"
+        one, other = " ".join(a), " ".join(b)
+        data += [(2 * i, one, "en", "s", "x"), (2 * i + 1, other, "en", "s", "x")]
+        x, y = shingles(one), shingles(other)
+        if 100 * len(x & y) >= 80 * len(x | y):
+            linked.add(i)
+    assert 200 < len(linked) < 400
+    got = {x["doc_id"]: x["component_id"] for x in jaccard.jaccard_components(spark.createDataFrame(data, DOCS)).collect()}
+    found = {i for i in range(400) if got[2 * i + 1] == 2 * i}
+    assert found == linked
+
+
 def brute_parts(sets, pct=80):
     parent = list(range(len(sets)))
 
