@@ -35,7 +35,7 @@ def seed_links(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFrame
 
     def one(df: DataFrame) -> DataFrame:
         pairs = written(L.cooccurrences(df, 10, cut_words), "pairs")
-        return L.best_links(pairs, L.em_round(pairs.select("pair_id", "j", "f", "e"), None))
+        return L.best_links(pairs.drop("n"), L.em_round(pairs.select("pair_id", "j", "f", "n", "e"), None))
 
     back = one(seed.select("pair_id", F.col("tgt").alias("src"), F.col("src").alias("tgt"))).select("pair_id", F.col("j").alias("i"), F.col("i").alias("j"))
     listed = lambda t: written(t.groupBy("pair_id").agg(F.array_sort(F.collect_list(F.struct(F.col("i").cast("int").alias("i"), F.col("j").cast("int").alias("j")))).alias("links")), "links")
