@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pairsieve.operators import aligner as A
-from pairsieve.operators.storage import shared_path
+from pairsieve.operators.storage import shared_path, written
 from pairsieve.plans import duck as D
 from pairsieve.plans.basic import query
 from pairsieve.plans.learned import clean
@@ -18,8 +18,8 @@ from pairsieve.streaming import windows
 @query("aligner_cost_A")
 def _aligner(s: SparkSession, d: str) -> DataFrame:
     """Priors from the symmetrised links of the cleaned seed; one sweep in each direction over the crawled pairs."""
-    forward, backward = A.train_both(clean(s, d).select("pair_id", "src", "tgt"))
-    return A.both_directions(bitext(s, d, "A").filter("corpus = 'crawl'"), forward, backward).withColumn("align_cost", F.round("align_cost", 6))
+    seed = written(clean(s, d).select("pair_id", "src", "tgt"), "seed")
+    return A.align_both(seed, bitext(s, d, "A").filter("corpus = 'crawl'")).withColumn("align_cost", F.round("align_cost", 6))
 
 
 @query("alignment_error_A")
