@@ -25,15 +25,18 @@ def _aligner(s: SparkSession, d: str) -> DataFrame:
 @query("alignment_error_A")
 def _error(s: SparkSession, d: str) -> DataFrame:
     """Links are known: the derived target renders the source word by word."""
-    seed = clean(s, d).filter("is_parallel = 1").select("pair_id", "src", "tgt")
-    gold = A.start(seed).select("pair_id", F.expr("transform(sequence(0, size(fs) - 1), j -> struct(j as i, j as j))").alias("links"))
+    seed = written(clean(s, d).filter("is_parallel = 1").select("pair_id", "src", "tgt"), "seed")
+    rules = ["forward", "intersection", "union", "grow", "grow_final"]
+    size = lambda c: F.sum(F.size(c))
     out = None
     for model in A.MODELS:
-        (fw, _), (bw, _) = A.train(seed, 3, model), A.train(seed, 3, model, reverse=True)
-        f, b = A.links_of(fw), A.links_of(bw, reverse=True)
-        for rule, links in (("forward", f), ("intersection", A.symmetrise(f, b)), ("union", A.symmetrise(f, b, "union")), ("grow", A.symmetrise(f, b, "grow")), ("grow_final", A.symmetrise(f, b, "grow_final"))):
-            row = A.alignment_error(links, gold).withColumns({"model": F.lit(model), "rule": F.lit(rule)})
-            out = row if out is None else out.unionByName(row)
+        state = A.train_links(seed, 3, model)
+        gold = F.expr("transform(forward, (x, j) -> struct(j as i, j as j))")
+        found = A.all_rules(A.links_of(state, "forward"), A.links_of(state, "backward", reverse=True)).join(state.select("pair_id", gold.alias("gold")), "pair_id")
+        sums = found.agg(size("gold").alias("m"), *[x for r in rules for x in (size(F.array_intersect(r, "gold")).alias(f"{r}_hit"), size(r).alias(f"{r}_n"))])
+        each = F.array(*[F.struct(F.lit(r).alias("rule"), F.col(f"{r}_hit").alias("hit"), F.col(f"{r}_n").alias("n"), "m") for r in rules])
+        row = A.error_rates(written(sums, "sums").select(F.inline(each)), "rule").select("precision_", "recall_", "error_rate", F.lit(model).alias("model"), "rule")
+        out = row if out is None else out.unionByName(row)
     return out
 
 
