@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from pairsieve.functions.native import WORD, cut_words, words
 from pairsieve.operators import aligner as A
+from pairsieve.operators import gramarrays as R
 from pairsieve.operators import lexical as L
 from pairsieve.operators import ngram as G
 from pairsieve.operators.storage import shared_path, written
@@ -97,10 +98,7 @@ def _orders(s: SparkSession, d: str) -> DataFrame:
 def _words(s: SparkSession, d: str) -> DataFrame:
     """pair_id, per_token, per_word: entropies of the seed's sources under their own subword model."""
     seed = written(clean(s, d).select("pair_id", "src"), "seed")
-    merges, model = G.train_subword_model(seed, "src")
-    text = written(G.subwords(seed, "pair_id", "src", merges), "subwords")
-    a, b = G.entropy(text, "pair_id", model), G.entropy(text, "pair_id", model, "word")
-    return a.select("pair_id", F.round("entropy", 5).alias("per_token")).join(b.select("pair_id", F.round("entropy", 5).alias("per_word")), "pair_id")
+    return R.entropies_of(seed, "src", seed).select("pair_id", F.round("per_token", 5).alias("per_token"), F.round("per_word", 5).alias("per_word"))
 
 
 @query("lid2_gated")
