@@ -4,12 +4,14 @@ import random
 
 from pyspark.sql import functions as F
 
+from pairsieve.operators import features as X
 from pairsieve.operators import gramarrays as R
 from pairsieve.operators import lexical as L
 from pairsieve.operators import ngram as G
 from pairsieve.operators.storage import written
 from pairsieve.plans.registry import queries
 from pairsieve.sources.bitext import bitext
+from pairsieve.spec import PAIRS
 
 SF = "/root/testdata/sf0.001"
 
@@ -79,3 +81,20 @@ def test_too_large_models_are_left_to_joins(spark, monkeypatch):
     monkeypatch.setattr(R, "PART_GRAMS", 1)
     monkeypatch.setattr(R, "TASK_GRAMS", 1)
     assert key(R.entropies_of(df, "src", df)) == want
+
+
+def test_features_score_unseen_text_inside_tasks(spark, monkeypatch):
+    seed = _sentences(spark, 60).filter("src <> ''").withColumn("tgt", F.reverse("src"))
+    df = seed.withColumn("src", F.concat(F.reverse("src"), F.lit(" zz? "), "src"))
+    learnt, model = G.train_subword_model(seed, "src")
+    want = {r["pair_id"]: r["entropy"] for r in G.entropy(G.subwords(df, "pair_id", "src", learnt), "pair_id", model).collect()}
+
+    def joins(*a, **kw):
+        raise AssertionError("tokens are joined")
+
+    monkeypatch.setattr(G, "token_scores", joins)
+    monkeypatch.setattr(X.N, "native_features", lambda df, spec: df.withColumns({c: F.lit(0.0) for c in ("char_en", "char_fg", "term_punct", "corpus_ok")}))
+    monkeypatch.setattr(X, "numeral_similarity", lambda df: df.withColumn("numeral_sim", F.lit(0.0)))
+    monkeypatch.setattr(X.A, "align_both", lambda seed, df, sweeps: df.select("pair_id", F.lit(1.0).alias("align_cost")))
+    got = {r["pair_id"]: r["lm_src_h"] for r in X.extract_features(df, seed, PAIRS["A"]).collect()}
+    assert got.keys() == want.keys() and all(abs(v - want[k]) < 1e-9 for k, v in got.items())
