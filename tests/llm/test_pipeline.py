@@ -75,3 +75,9 @@ def test_settle_leaves_one_table(spark):
     with pytest.raises(ZeroDivisionError):
         C.settle(lambda: made.append(C.materialise(spark.range(3), "d")) or 1 / 0)
     assert not there(made[-1])
+
+
+def test_driver_gives_memory_back(spark):
+    C._relieved[0] = -1e9
+    C.materialise(spark.range(3), "few")
+    assert C._relieved[0] > -1e9 and "Trim native heap" in C.relieve(spark)
