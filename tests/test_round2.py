@@ -98,3 +98,26 @@ def test_features_score_unseen_text_inside_tasks(spark, monkeypatch):
     monkeypatch.setattr(X.A, "align_both", lambda seed, df, sweeps: df.select("pair_id", F.lit(1.0).alias("align_cost")))
     got = {r["pair_id"]: r["lm_src_h"] for r in X.extract_features(df, seed, PAIRS["A"]).collect()}
     assert got.keys() == want.keys() and all(abs(v - want[k]) < 1e-9 for k, v in got.items())
+
+
+def test_byte_grams_are_counted_and_looked_up_in_tasks(spark):
+    rows = [(1, "en", "Aab ab"), (2, "de", "über"), (3, "de", ""), (4, "de", None), (5, None, "ab"), (6, "en", "ab ÄB")]
+    docs = spark.createDataFrame(rows, "id long, lang string, text string").repartition(3)
+    want = {}
+    for _, lang, text in rows:
+        b = (text or "").lower().encode()
+        grams = [b[i : i + n].hex().upper() for n in range(1, 5) for i in range(len(b) - n + 1)]
+        for g in set(grams) if lang else ():
+            c, n = want.get((lang, g), (0, 0))
+            want[lang, g] = c + 1, n + grams.count(g)
+    counts = L.byte_gram_counts(docs, "text", "lang")
+    assert {(r["lang"], r["g"]): (r["c"], r["n"]) for r in counts.collect()} == want
+    model = written(L.train_byte_language(docs, "text", "lang"))
+    found = L.detect_byte_language(docs, "id", "text", model)
+    assert "Generate" not in found._jdf.queryExecution().optimizedPlan().toString()
+    L.HELD_GRAMS, kept = 0, L.HELD_GRAMS  # as a model that is too large for tasks: each gram is joined
+    try:
+        joined = L.detect_byte_language(docs, "id", "text", model).collect()
+    finally:
+        L.HELD_GRAMS = kept
+    assert sorted(found.collect()) == sorted(joined) and {r["id"] for r in joined} == {1, 2, 5, 6}
