@@ -121,3 +121,21 @@ def test_byte_grams_are_counted_and_looked_up_in_tasks(spark):
     finally:
         L.HELD_GRAMS = kept
     assert sorted(found.collect()) == sorted(joined) and {r["id"] for r in joined} == {1, 2, 5, 6}
+
+
+def test_segments_equal_those_of_one_merge_at_a_time():
+    def plain(word, rank):
+        s = [*word[:-1], word[-1] + G.WORD_END]
+        while found := [p for p in zip(s, s[1:], strict=False) if p in rank]:
+            s = G.merged(s, min(found, key=rank.get))
+        return s
+
+    r = random.Random(3)
+    for _ in range(300):
+        symbols, rank = ["a", "b", "c", "a" + G.WORD_END, "b" + G.WORD_END], {}
+        for _ in range(r.randrange(12)):
+            p = r.choice([x for x in symbols if not x.endswith(G.WORD_END)]), r.choice(symbols)
+            rank.setdefault(p, len(rank))
+            symbols.append("".join(p))
+        word = "".join(r.choice("abc") for _ in range(r.randint(1, 14)))
+        assert G.segment(word, rank) == plain(word, rank)
