@@ -10,6 +10,7 @@ from pairsieve.operators import aligner as A
 from pairsieve.operators import gramarrays as R
 from pairsieve.operators import lexical as L
 from pairsieve.operators import ngram as G
+from pairsieve.operators.lexblocks import repeated
 from pairsieve.operators.storage import shared_path, written
 from pairsieve.plans.basic import query
 from pairsieve.plans.learned import _cleaned, clean
@@ -34,7 +35,11 @@ def seed_links(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFrame
     """The cleaned seed, and its links forward and backward as arrays of places."""
     seed = written(clean(s, d).select("pair_id", "src", "tgt"), "seed")
 
+    joined = repeated(seed)
+
     def one(df: DataFrame) -> DataFrame:
+        if not joined:
+            return L.first_links(df, 10, words)
         pairs = written(L.cooccurrences(df, 10, cut_words), "pairs")
         return L.best_links(pairs.drop("n"), L.em_round(pairs.select("pair_id", "j", "f", "n", "e"), None))
 
