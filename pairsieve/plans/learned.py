@@ -11,7 +11,8 @@ from pairsieve.operators import lexical as L
 from pairsieve.operators import ngram as G
 from pairsieve.plans import duck as D
 from pairsieve.plans.basic import features, query
-from pairsieve.sources.bitext import table
+from pairsieve.operators.storage import dropped, written
+from pairsieve.sources.bitext import bitext, table
 from pairsieve.functions.native import clean_seed
 from pairsieve.spec import PAIRS
 
@@ -20,6 +21,14 @@ def clean(s, d, pair="A"):
     return clean_seed(features(s, d, pair).filter("corpus = 'seed'"), PAIRS[pair])
 
 
+def _align_costs(s, d):
+    pairs = written(bitext(s, d, "A").select("pair_id", "corpus", "src", "tgt"), "pairs")
+    crawl = written(pairs.filter("corpus = 'crawl'").select("pair_id", "src", "tgt"), "crawl")
+    seed = written(clean_seed(pairs.filter("corpus = 'seed'"), PAIRS["A"]).select("pair_id", "src", "tgt"), "seed")
+    dropped(pairs)
+    return L.align_costs(seed, [crawl])[0]
+
+
 _cleaned = f"{D.pairs_of('A')}, seed as materialized (select * from feat where corpus = 'seed' and {' and '.join(D.seed_rules('A').values())})"
 _tok = lambda c: f"list_transform(list_filter(string_split(lower({c}), ' '), lambda w: w <> ''), lambda w: w[1:10])"
 _ibm = f"""{_cleaned}, t0 as materialized (select pair_id, {_tok('src')} as es, {_tok('tgt')} as fs from seed), j as materialized (select pair_id, es, unnest(generate_series(1, len(fs))) as j, fs from t0),
@@ -29,7 +38,7 @@ c2 as materialized (select e, f, sum(w) as c from (select e, f, t / sum(t) over
 query("ibm1_iter1", f"{_ibm} select e, f, round(t + 1e-9, 6) as t from m1")(lambda s, d: L.ibm1(clean(s, d), 1).select("e", "f", F.round(F.col("t") + 1e-9, 6).alias("t")))
 query("ibm1_iter2", f"{_ibm} select e, f, round(t + 1e-9, 6) as t from m2")(lambda s, d: L.ibm1(clean(s, d), 2).select("e", "f", F.round(F.col("t") + 1e-9, 6).alias("t")))
 query("ibm1_align_cost", f"{_ibm}, y0 as materialized (select pair_id, {_tok('src')} as es, {_tok('tgt')} as fs from feat where corpus = 'crawl'), y1 as materialized (select pair_id, es, unnest(generate_series(1, len(fs))) as j, fs from y0), y as materialized (select pair_id, j, fs[j] as f, unnest(es) as e from y1), b as materialized (select pair_id, j, max(coalesce(t, 1e-6)) as m from y left join m2 using (e, f) group by all) select pair_id, round(avg(-ln(greatest(m, 1e-6))), 5) as align_cost from b group by pair_id")(
-    lambda s, d: L.align_cost(features(s, d).filter("corpus = 'crawl'"), L.ibm1(clean(s, d), 2)).select("pair_id", F.round("align_cost", 5).alias("align_cost"))
+    lambda s, d: _align_costs(s, d).select("pair_id", F.round("align_cost", 5).alias("align_cost"))
 )
 _marked = lambda c: f"list_concat(['<s>'], list_concat(list_filter(string_split(lower({c}), ' '), lambda w: w <> ''), ['</s>']))"
 _kn = f"""{_cleaned}, t as materialized (select {_marked('src')} as t from seed), b as materialized (select t[i] as h, t[i + 1] as w from (select t, unnest(generate_series(1, len(t) - 1)) as i from t)),
