@@ -59,3 +59,15 @@ def test_nothing_to_learn_from(spark):
     df = spark.createDataFrame(ROWS, "pair_id long, src string, tgt string")
     assert L.ibm1(df.limit(0), 2).count() == 0 and L.first_links(df.limit(0)).count() == 0
     assert {round(r["align_cost"], 4) for r in L.align_costs(df.limit(0), [df])[0].collect()} == {13.8155}
+
+
+def test_the_baseline_learns_once_for_all_pairs_and_joins_no_cells(spark, monkeypatch):
+    from pairsieve.operators import baseline as S
+
+    monkeypatch.setattr(L, "cooccurrences", None)  # a row for each pair of words was made before
+    df = spark.createDataFrame(ROWS, "pair_id long, src string, tgt string")
+    learn, mine = S.signs([df.filter("pair_id < 30"), df], df)
+    want = {r["pair_id"]: r["align_cost"] for r in L.align_costs(df, [df])[0].collect()}
+    got = {r["pair_id"]: r["adequacy"] for r in mine.collect()}
+    assert len(got) == 63 and {k: pytest.approx(got[k], abs=1e-9) for k in want} == want
+    assert learn.count() == 30 and {r["adequacy"] for r in mine.filter("pair_id in (60, 61)").collect()} == {13.8155}
